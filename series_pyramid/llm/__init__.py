@@ -1,9 +1,10 @@
 """Training-data operators; nothing else in the library imports this subpackage."""
 
 from .op4_quality import op4_quality
+from .op6_packing import op6_packing
 from .op7_chat import ORACLE as OP7_SQL
 from .op7_chat import op7_chat
 from .op8_decontaminate import op8_decontaminate
 
-QUERIES = {"op4_quality": op4_quality, "op7_chat": op7_chat, "op8_decontaminate": op8_decontaminate}
+QUERIES = {"op4_quality": op4_quality, "op6_packing": op6_packing, "op7_chat": op7_chat, "op8_decontaminate": op8_decontaminate}
 ORACLES = {"op7_chat": OP7_SQL}
