@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 import numpy as np
 import pyarrow as pa
@@ -41,16 +42,38 @@ def utf8_block(column) -> tuple[np.ndarray, np.ndarray]:
     return data[offsets[0] : offsets[-1]], offsets - offsets[0]
 
 
+def column(block: pa.Table, name: str, kind=None) -> pa.Array:
+    """A column of an Arrow table as one array."""
+    whole = block[name].combine_chunks()
+    whole = pa.concat_arrays(whole.chunks) if isinstance(whole, pa.ChunkedArray) else whole
+    return whole.cast(kind) if kind is not None else whole
+
+
 def sized_batches(batches, column: str, limit: int):
-    """Merge small Arrow batches into tables of about ``limit`` text bytes (never below one batch)."""
+    """Arrow tables of about ``limit`` text bytes: large batches are cut by rows, small ones joined; a longer text is a table of its own."""
     held, size = [], 0
     for batch in batches:
-        if batch.num_rows == 0:
-            continue
-        held.append(batch)
-        size += batch.column(batch.schema.get_field_index(column)).nbytes
-        if size >= limit:
-            yield pa.Table.from_batches(held).combine_chunks()
-            held, size = [], 0
+        at = batch.schema.get_field_index(column)
+        lengths = pc.fill_null(pc.binary_length(batch.column(at)), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+        done = 0
+        while done < batch.num_rows:
+            room = np.cumsum(lengths[done:])
+            take = max(1 if not held else 0, int(np.searchsorted(room, limit - size, "right")))
+            if take:
+                held.append(batch.slice(done, take))
+                size += int(room[take - 1])
+                done += take
+            if done < batch.num_rows or size >= limit:
+                yield pa.Table.from_batches(held)
+                held, size = [], 0
     if held:
-        yield pa.Table.from_batches(held).combine_chunks()
+        yield pa.Table.from_batches(held)
+
+
+def materialise(df: DataFrame) -> DataFrame:
+    """Cut the lineage: write to the shared checkpoint folder as Parquet and read it back."""
+    spark = df.sparkSession
+    ensure_checkpoint_dir(spark)
+    path = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)

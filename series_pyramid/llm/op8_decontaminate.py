@@ -26,12 +26,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import sized_batches, table, utf8_block
+from .common import column, sized_batches, table, utf8_block
 from .textscan import ALNUM, LOWER, RangeHash, sliding_min, word_hashes, words
 
 SPAN, GRAM = 10, 5
 BLOCK_WORDS = 2_000_000
-BATCH = 4 << 20
+BATCH = 1 << 20
 
 
 class Index:
@@ -111,7 +111,7 @@ def _scan(docs: DataFrame, index) -> DataFrame:
             for d in items:
                 own = np.diff(np.concatenate([[0], hit[bounds[d] : bounds[d + 1]], [0]]).astype(np.int8))
                 spans[d] = [{"start": int(a), "stop": int(b)} for a, b in zip(np.flatnonzero(own == 1), np.flatnonzero(own == -1), strict=True)]
-            yield pa.RecordBatch.from_arrays([block["doc_id"].combine_chunks().cast(pa.int64()), pa.array(np.diff(bounds)), pa.array(spans, kind.field(2).type), pa.array([items.get(d, []) for d in range(len(block))], kind.field(3).type)], schema=kind)
+            yield pa.RecordBatch.from_arrays([column(block, "doc_id"), pa.array(np.diff(bounds)), pa.array(spans, kind.field(2).type), pa.array([items.get(d, []) for d in range(len(block))], kind.field(3).type)], schema=kind)
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, _OUT)
 
