@@ -24,6 +24,11 @@ def ensure_checkpoint_dir(spark: SparkSession) -> None:
         context.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoint-"))
 
 
+def bound_batches(spark: SparkSession) -> None:
+    """Arrow batches of at most 8 MB, so that long texts do not pile up 10,000 to a batch."""
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(8 << 20))
+
+
 def buckets(spark: SparkSession) -> int:
     """Number of reduce-side buckets: follows the session's shuffle width, which follows the input."""
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
