@@ -1,8 +1,8 @@
 r"""Quality by a hashed n-gram log-likelihood ratio (DataFrame functions only).
 
 Two multinomials over hashed word uni- and bigrams are counted over all rows: the
-trusted target (documents labelled quality 1 and not toxic) and the raw corpus (all
-documents).  A document's score is the mean, over its n-grams, of
+trusted target (a bounded sample, ``TRUSTED``, of the documents labelled quality 1
+and not toxic) and the raw corpus (all documents).  A document's score is the mean, over its n-grams, of
 log p_target(bucket) - log p_raw(bucket), with additive smoothing; it is kept
 when the score reaches a threshold, the same for every document, and the base
 rules pass.  Counts are hash-aggregated map-side to at most ``n_buckets`` rows a
@@ -26,6 +26,8 @@ from .common import table
 N_BUCKETS = 8192
 THRESHOLD = -0.1
 SMOOTHING = 1.0
+#: Bound on the labelled rows that the target multinomial is fitted on; the raw corpus is counted whole.
+TRUSTED = 20_000
 WINDOW, LEAST_WORDS, MOST_REPEATED = 8, 20, 30
 SPACE = r"[\x20\x09-\x0D]+"
 
@@ -40,10 +42,13 @@ def ngram_buckets(hashes, n_buckets: int):
     return F.concat(F.transform(hashes, lambda h: F.pmod(h, F.lit(n_buckets)).cast("int")), pairs)
 
 
-def fit(docs: DataFrame, labels: DataFrame, n_buckets: int = N_BUCKETS, smoothing: float = SMOOTHING) -> list[float]:
+def fit(docs: DataFrame, labels: DataFrame, n_buckets: int = N_BUCKETS, smoothing: float = SMOOTHING, sample: int = TRUSTED) -> list[float]:
     """Log ratio of each bucket, from counts over all documents."""
-    trusted = labels.groupBy("doc_id").agg(F.min("quality").alias("q"), F.max("toxic").alias("t")).where("q = 1 AND coalesce(t, 0) = 0").select("doc_id", F.lit(1).alias("trusted"))
-    flagged = docs.select("doc_id", "text").join(trusted, "doc_id", "left")
+    good = labels.groupBy("doc_id").agg(F.min("quality").alias("q"), F.max("toxic").alias("t")).where("q = 1 AND coalesce(t, 0) = 0").select("doc_id")
+    # At most about `sample` ids, by a threshold on their hash: small enough to broadcast at any size, so no text is shuffled.
+    part = min(1.0, sample / max(good.count(), 1))
+    trusted = good.where(F.pmod(F.xxhash64(F.col("doc_id").cast("string")), F.lit(1 << 30)) < int(part * (1 << 30))).select("doc_id", F.lit(1).alias("trusted"))
+    flagged = docs.select("doc_id", "text").join(F.broadcast(trusted), "doc_id", "left")
     grams = flagged.select(F.coalesce("trusted", F.lit(0)).alias("t"), F.explode(ngram_buckets(F.transform(words_of(F.col("text")), lambda w: F.xxhash64(w)), n_buckets)).alias("b"))
     counted = grams.groupBy("b").agg(F.count(F.lit(1)).alias("raw"), F.sum("t").alias("target"))
     raw, target = [0] * n_buckets, [0] * n_buckets
