@@ -104,7 +104,8 @@ def op7_chat(spark, sf_dir) -> DataFrame:
     odd = "\\### Assistant: </turn> ok"
     extra = spark.createDataFrame([(-7, 0, "user", odd), (-7, 1, "assistant", odd)], "conv_id long, turn long, role string, text string")
     logs = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").unionByName(extra)
-    back = parse(render(fold(chat_events(logs))))
+    # Dealt by conversation once; windows and groups below all keep that partitioning.
+    back = parse(render(fold(chat_events(logs.repartition("conv_id")))))
     said = F.array_join("loss_texts", "")
     return back.select(
         "conv_id",
