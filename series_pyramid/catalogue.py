@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .queries import prep  # noqa: F401
+from .queries import prep, tree  # noqa: F401
 from .registry import ORACLES, QUERIES
 
 __all__ = ["ORACLES", "QUERIES"]
