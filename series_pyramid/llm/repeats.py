@@ -271,21 +271,27 @@ def shared_windows(sent: DataFrame, kind: Kind, n: int, find) -> DataFrame:
 
 
 PART = 1 << 20
+#: Stands for a null doc_id: such rows count as one document, the first.
+NO_ID = -(1 << 63)
+
+
+def keyed(docs: DataFrame) -> DataFrame:
+    """doc_id (never null) and text. Both joins with the documents get this same plan, so one exchange serves both."""
+    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("doc_id"), "text")
 
 
 def repeated_spans(docs: DataFrame, kind: Kind, find) -> DataFrame:
     """(doc_id, spans): symbols covered by windows that also start earlier, joined and in order."""
     n = buckets(docs.sparkSession)
     bound_batches(docs.sparkSession)
-    own = docs.select(F.col("doc_id").cast("long"), "text").where("text IS NOT NULL")
+    own = keyed(docs)
     found = shared_windows(texts(meet(scan(own, kind, n), kind, n), own, kind, n), kind, n, find)
     return found.groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias("spans"))
 
 
 def without_spans(docs: DataFrame, spans: DataFrame, kind: Kind, text_type: str) -> DataFrame:
     """doc_id, n_symbols, n_removed, n_spans, kept: every document without its repeated symbols."""
-    base = docs.select(F.col("doc_id").cast("long"), "text")
-    joined = base.join(spans.hint("shuffle_hash"), "doc_id", "left")
+    joined = keyed(docs).join(spans.hint("shuffle_hash"), "doc_id", "left")
     as_text = text_type == "string"
 
     def run(batches):
@@ -324,4 +330,5 @@ def without_spans(docs: DataFrame, spans: DataFrame, kind: Kind, text_type: str)
             body = pa.array([x.decode() for x in out], pa.string()) if as_text else pa.array(out, pa.binary())
             yield pa.RecordBatch.from_arrays([column(block, "doc_id", pa.int64()), pa.array(np.diff(bounds)), pa.array(np.diff(total[bounds])), pa.array(np.diff(runs[bounds])), body], names=["doc_id", "n_symbols", "n_removed", "n_spans", "kept"])
 
-    return joined.mapInArrow(run, f"doc_id long, n_symbols long, n_removed long, n_spans long, kept {text_type}")
+    done = joined.mapInArrow(run, f"doc_id long, n_symbols long, n_removed long, n_spans long, kept {text_type}")
+    return done.withColumn("doc_id", F.when(F.col("doc_id") != NO_ID, F.col("doc_id")))
