@@ -88,7 +88,7 @@ placed AS (SELECT f.*, (w * i0) // n AS c0, (w * i1) // n AS c1 FROM found f, w)
 settled AS (SELECT c0 AS c, level, min(vmin) AS lo, max(vmax) AS hi FROM placed WHERE c0 = c1 GROUP BY ALL),
 levels AS (SELECT cast(range AS integer) AS level FROM range(0, 40), w WHERE range < lv),
 known AS (SELECT l.level, c, min(lo) AS lo, max(hi) AS hi FROM levels l JOIN settled s ON s.level <= l.level GROUP BY ALL),
-bounds AS (SELECT DISTINCT -((-c * n) // w) AS b FROM (SELECT unnest(range(1, w)) AS c, n, w FROM w) WHERE -((-c * n) // w) BETWEEN 1 AND n - 1),
+bounds AS (SELECT DISTINCT (c * n + w - 1) // w AS b FROM (SELECT unnest(range(1, w)) AS c, n, w FROM w) WHERE (c * n + w - 1) // w BETWEEN 1 AND n - 1),
 spots AS (SELECT b, level, w, p, n, lv, (b - 1) >> (lv - level) AS kl, b >> (lv - level) AS kr FROM bounds, levels, w),
 mid AS (SELECT spots.*, s.k AS ks, s.vmin AS slo, s.vmax AS shi, s.c0 AS sc0, s.c1 AS sc1 FROM spots LEFT JOIN placed s ON s.level = spots.level AND kl = kr AND s.k = kl),
 lefts AS (SELECT mid.*, l.k AS ku, l.vmin AS ulo, l.vmax AS uhi, l.c0 AS uc0 FROM (SELECT *, CASE WHEN kl = kr THEN kl - 1 ELSE kl END AS below FROM mid) mid ASOF LEFT JOIN placed l ON l.level = mid.level AND mid.below >= l.k),
