@@ -2,10 +2,12 @@
 
 1. Each text becomes its set of distinct word shingles; equal sets are one class
    from then on.
-2. Prefix filter: two sets that are linked share one of their first tokens, in
-   any fixed order of all tokens; the order here is longest shingle first, which
-   needs no statistics and puts rare tokens first.  Classes that share a first
-   token, and sizes near enough, form rough groups.
+2. Partition filter: linked sets of which the smaller has n shingles differ in at
+   most d = n (100 - percent) / percent shingles, so of d + 1 parts, made by the
+   shingles' hashes, at least one is equal in both.  The number of parts
+   follows from the smaller set's size class; a set near the lower end of its
+   class also takes part in the class below.  Classes with an equal part form
+   rough groups.
 3. Each rough group gets its texts and a signature tree (see ``sigtree``), whose
    dual traversal finds exact links.  Groups beyond ``CHUNK`` sets are dealt to
    chunks: links inside chunks, then between one representative of each
@@ -32,15 +34,19 @@ from .repeats import by_bucket
 from .sigtree import links
 from .textscan import LOWER, SPACED, RangeHash, mix, word_hashes, words
 
+U = np.uint64
+
 SHINGLE, PERCENT = 3, 90
 CHUNK = 1500
 BATCH, ROWS = 1 << 20, 60_000
-#: Prefix tokens that a task holds before it sends them on.
-HELD = 400_000
+#: Keys of parts that a task holds before it sends them on.
+HELD = 800_000
+#: Ratio of the greatest to the least size of a class.
+SPREAD = 1.5
 
 
 def shingles(data, offsets, size: int = SHINGLE):
-    """Distinct shingle hashes of each text (sorted by text), their bytes, and the n+1 bounds."""
+    """Distinct shingle hashes of each text, sorted in each, and the n+1 bounds."""
     data = LOWER[data]
     starts, ends, bounds = words(data, offsets, SPACED)
     ranges = RangeHash(word_hashes(data, starts, ends))
@@ -50,13 +56,12 @@ def shingles(data, offsets, size: int = SHINGLE):
     first = np.repeat(bounds[:-1], number) + np.arange(len(doc)) - np.repeat(np.cumsum(number) - number, number)
     last = np.minimum(first + size, bounds[1:][doc])
     h = ranges.of(first, last)
-    length = (ends[last - 1] - starts[first]) if len(first) else first
     order = np.argsort(h)
     order = order[np.argsort(doc[order].astype(np.uint16), kind="stable")]
-    h, doc, length = h[order], doc[order], length[order]
+    h, doc = h[order], doc[order]
     new = np.append(True, (h[1:] != h[:-1]) | (doc[1:] != doc[:-1])) if len(h) else np.zeros(0, bool)
-    h, doc, length = h[new], doc[new], length[new]
-    return h, length, np.searchsorted(doc, np.arange(len(count) + 1))
+    h, doc = h[new], doc[new]
+    return h, np.searchsorted(doc, np.arange(len(count) + 1))
 
 
 def blocks(batches):
@@ -65,54 +70,78 @@ def blocks(batches):
             yield whole.slice(at, ROWS)
 
 
+def size_classes(most: int, percent: int) -> np.ndarray:
+    """Greatest size of each class, up to one that holds ``most``: sizes alone while linked sets are equal, then growing ranges."""
+    tops = [0]
+    while tops[-1] < most:
+        low = tops[-1] + 1
+        tops.append(low if low * (100 - percent) < percent else max(low * 100 // percent, int(low * SPREAD)))
+    return np.array(tops)
+
+
+def part_keys(h: np.ndarray, bounds: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """Keys of the parts of each set, and the n+1 bounds of the sets' keys."""
+    n = np.diff(bounds)
+    tops = size_classes(int(n.max()) if len(n) else 0, percent)
+    own = np.searchsorted(tops, n)
+    doc = np.repeat(np.arange(len(n)), n)
+    keys, of = [], []
+    for below in (0, 1):
+        c = np.maximum(own - below, 0)
+        parts = tops[c] * (100 - percent) // percent + 1
+        # One part only: linked sets are equal, and those are one class already.
+        takes = (n > 0) & (parts > 1)
+        if below:
+            takes &= tops[c] * 100 >= percent * n
+        parts = np.where(takes, parts, 0)
+        base = np.append(0, np.cumsum(parts))
+        inside = takes[doc]
+        sums = np.zeros(base[-1], U)
+        t = h[inside]
+        at = base[doc[inside]] + (mix(t ^ U(0xA5A5A5A5)) % parts[doc[inside]].astype(U)).astype(np.int64)
+        np.add.at(sums, at, mix(t + U(0x1234567)))
+        which = np.repeat(np.arange(len(n)), parts)
+        number = np.arange(base[-1]) - base[which]
+        keys.append(mix(sums ^ mix((c[which] * 1_000_003 + number).astype(U))))
+        of.append(which)
+    keys, of = np.concatenate(keys), np.concatenate(of)
+    order = np.argsort(of, kind="stable")
+    return keys[order], np.searchsorted(of[order], np.arange(len(n) + 1))
+
+
 def sets(docs: DataFrame, size: int, percent: int) -> DataFrame:
-    """doc_id, n_shingles, key of the set, and its prefix tokens."""
+    """doc_id, n_shingles, key of the set, and keys of its parts."""
 
     def run(batches):
         for block in blocks(batches):
-            h, length, bounds = shingles(*utf8_block(block["text"]), size)
+            h, bounds = shingles(*utf8_block(block["text"]), size)
             n = np.diff(bounds)
-            doc = np.repeat(np.arange(len(n)), n)
-            sums = lambda x: np.append(np.uint64(0), np.cumsum(x))[bounds]
-            a, b = np.diff(sums(mix(h))), np.diff(sums(mix(h + np.uint64(0x5851F42D4C957F2D))))
-            # The longest shingles first; equally long ones by hash.
-            order = np.argsort((65535 - np.minimum(length, 65535)).astype(np.uint16), kind="stable")
-            order = order[np.argsort(doc[order].astype(np.uint16), kind="stable")]
-            prefix = np.where(n > 0, n - (percent * n + 99) // 100 + 1, 0)
-            taken = (np.arange(len(h)) - np.repeat(bounds[:-1], n)) < np.repeat(prefix, n)
-            tokens = h[order][taken].astype("<u8")
-            at = np.append(0, np.cumsum(prefix))
-            raw = tokens.tobytes()
+            sums = lambda x: np.append(U(0), np.cumsum(x))[bounds]
+            a, b = np.diff(sums(mix(h))), np.diff(sums(mix(h + U(0x5851F42D4C957F2D))))
+            keys, at = part_keys(h, bounds, percent)
+            raw = keys.astype("<u8").tobytes()
             body = [raw[8 * x : 8 * y] for x, y in zip(at[:-1], at[1:], strict=True)]
-            yield pa.RecordBatch.from_arrays([column(block, "doc_id", pa.int64()), pa.array(n), pa.array(a.view(np.int64)), pa.array(b.view(np.int64)), pa.array(body, pa.binary())], names=["doc_id", "n_shingles", "key_a", "key_b", "prefix"])
-
-    return docs.mapInArrow(run, "doc_id long, n_shingles long, key_a long, key_b long, prefix binary")
-
-
-def _runs(token, doc, low, high, percent: int):
-    """Chains of sets of one token whose sizes are near enough: (token, least document, low, high), and (least, member) pairs."""
-    order = np.lexsort((low, token))
-    token, doc, low, high = token[order], doc[order], low[order], high[order]
-    new = np.ones(len(token), bool)
-    if len(token) > 1:
-        # Greatest size so far within the token: sizes are shifted by token so that one running maximum will do.
-        base = np.cumsum(np.append(True, token[1:] != token[:-1])).astype(np.int64) * (int(high.max()) + 1)
-        top = np.maximum.accumulate(base + high)[:-1] - base[1:]
-        new[1:] = (token[1:] != token[:-1]) | (top * 100 < percent * low[1:])
-    at = np.flatnonzero(new)
+            yield pa.RecordBatch.from_arrays([column(block, "doc_id", pa.int64()), pa.array(n), pa.array(a.view(np.int64)), pa.array(b.view(np.int64)), pa.array(body, pa.binary())], names=["doc_id", "n_shingles", "key_a", "key_b", "parts"])
+
+    return docs.mapInArrow(run, "doc_id long, n_shingles long, key_a long, key_b long, parts binary")
+
+
+def _stars(key, doc):
+    """(key, least document) of each key, and (least, other) pairs."""
+    order = np.argsort(key, kind="stable")
+    key, doc = key[order], doc[order]
+    at = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
     least = np.minimum.reduceat(doc, at)
-    member = np.repeat(least, np.diff(np.append(at, len(token))))
-    own = member != doc
-    pairs = np.unique(np.stack([member[own], doc[own]], axis=1), axis=0)
-    return token[at], least, low[at], np.maximum.reduceat(high, at), pairs
+    centre = np.repeat(least, np.diff(np.append(at, len(key))))
+    other = centre != doc
+    return key[at], least, np.unique(np.stack([centre[other], doc[other]], axis=1), axis=0)
 
 
-_KIND = np.dtype([("token", "<u8"), ("doc", "<i8"), ("low", "<i8"), ("high", "<i8")])
 _ROUGH = "bucket int, a long, b long, body binary"
 
 
-def rough_edges(classes: DataFrame, n: int, percent: int) -> DataFrame:
-    """(a, b): classes of one rough group, by shared prefix tokens."""
+def rough_edges(classes: DataFrame, n: int) -> DataFrame:
+    """(a, b): classes of one rough group, by equal parts. A task sends each key once, whatever the number of sets that have it."""
 
     def frame(bucket, a, b, body):
         return pa.RecordBatch.from_arrays([pa.array(bucket, pa.int32()), pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(body, pa.binary())], names=["bucket", "a", "b", "body"])
@@ -120,31 +149,30 @@ def rough_edges(classes: DataFrame, n: int, percent: int) -> DataFrame:
     def pairs_out(pairs):
         for i in range(0, len(pairs), 100_000):
             p = pairs[i : i + 100_000]
-            yield frame(-1 - (mix(p[:, 1].astype(np.uint64)) % np.uint64(n)).astype(np.int32), p[:, 0], p[:, 1], [None] * len(p))
+            yield frame(-1 - (mix(p[:, 1].astype(U)) % U(n)).astype(np.int32), p[:, 0], p[:, 1], [None] * len(p))
 
     def send(held):
-        token, doc, size = (np.concatenate(x) for x in zip(*held, strict=True))
-        token, doc, low, high, pairs = _runs(token, doc, size, size, percent)
+        key, doc = (np.concatenate(x) for x in zip(*held, strict=True))
+        key, doc, pairs = _stars(key, doc)
         yield from pairs_out(pairs)
-        bucket = (token % np.uint64(n)).astype(np.int32)
+        bucket = (key % U(n)).astype(np.int32)
         order = np.argsort(bucket, kind="stable")
-        rows = np.empty(len(token), _KIND)
-        rows["token"], rows["doc"], rows["low"], rows["high"] = token, doc, low, high
-        rows, bucket = rows[order], bucket[order]
+        key, doc, bucket = key[order].astype("<u8"), doc[order].astype("<i8"), bucket[order]
         cut = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1]))
         stop = np.append(cut[1:], len(bucket))
         for i in range(0, len(cut), 256):
             own = slice(i, i + 256)
-            yield frame(bucket[cut[own]], [None] * len(cut[own]), [None] * len(cut[own]), [b"".join(rows[f][x:y].tobytes() for f in _KIND.names) for x, y in zip(cut[own], stop[own], strict=True)])
+            yield frame(bucket[cut[own]], [None] * len(cut[own]), [None] * len(cut[own]), [key[x:y].tobytes() + doc[x:y].tobytes() for x, y in zip(cut[own], stop[own], strict=True)])
 
     def run(batches):
         held, many = [], 0
         for batch in batches:
-            body = batch.column("prefix")
+            body = batch.column("parts")
             count = pc.binary_length(body).to_numpy() // 8
-            tokens = np.frombuffer(b"".join(body.to_pylist()), "<u8")
-            held.append((tokens, np.repeat(batch.column("doc_id").to_numpy(), count), np.repeat(batch.column("n_shingles").to_numpy(), count)))
-            many += len(tokens)
+            keys = np.frombuffer(b"".join(body.to_pylist()), "<u8")
+            if len(keys):
+                held.append((keys, np.repeat(batch.column("doc_id").to_numpy(), count)))
+                many += len(keys)
             if many >= HELD:
                 yield from send(held)
                 held, many = [], 0
@@ -157,13 +185,12 @@ def rough_edges(classes: DataFrame, n: int, percent: int) -> DataFrame:
             yield from passes
             passes.clear()
             bodies = [x for r in rows for x in r.column(3).to_pylist()]
-            fields = []
-            for k in range(4):
-                fields.append(np.concatenate([np.frombuffer(x, _KIND[k], len(x) // 32, len(x) // 4 * k) for x in bodies]))
-            yield from pairs_out(_runs(*fields, percent)[4])
+            key = np.concatenate([np.frombuffer(x, "<u8", len(x) // 16) for x in bodies])
+            doc = np.concatenate([np.frombuffer(x, "<i8", len(x) // 16, len(x) // 2) for x in bodies])
+            yield from pairs_out(_stars(key, doc)[2])
         yield from passes
 
-    sent = classes.select("doc_id", "n_shingles", "prefix").mapInArrow(run, _ROUGH)
+    sent = classes.select("doc_id", "parts").mapInArrow(run, _ROUGH)
     met = sent.repartition(n, "bucket").sortWithinPartitions("bucket").mapInArrow(meet, _ROUGH)
     return met.select("a", "b")
 
@@ -172,7 +199,7 @@ def tree_links(members: DataFrame, size: int, percent: int) -> DataFrame:
     """(a, b): links between sets of different labels in each (part) of rows part, doc_id, label, home, text."""
 
     def run(whole: pa.Table) -> pa.Table:
-        h, _, bounds = shingles(*utf8_block(whole["text"]), size) if len(whole) <= ROWS else _many(whole, size)
+        h, bounds = shingles(*utf8_block(whole["text"]), size) if len(whole) <= ROWS else _many(whole, size)
         doc = column(whole, "doc_id").to_numpy()
         _, label = np.unique(column(whole, "label").to_numpy(), return_inverse=True)
         found = links(h, bounds, label.astype(np.int64), column(whole, "home").to_numpy(zero_copy_only=False), percent)
@@ -184,7 +211,7 @@ def tree_links(members: DataFrame, size: int, percent: int) -> DataFrame:
 def _many(whole, size):
     parts = [shingles(*utf8_block(whole["text"].slice(i, ROWS)), size) for i in range(0, len(whole), ROWS)]
     at = np.cumsum([0, *(len(p[0]) for p in parts)])
-    return np.concatenate([p[0] for p in parts]), None, np.concatenate([[0], *(p[2][1:] + a for p, a in zip(parts, at, strict=False))])
+    return np.concatenate([p[0] for p in parts]), np.concatenate([[0], *(p[1][1:] + a for p, a in zip(parts, at, strict=False))])
 
 
 def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, chunk: int = CHUNK) -> DataFrame:
@@ -195,9 +222,9 @@ def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT
     own = docs.select(F.col("doc_id").cast("long"), "text")
     found = materialise(sets(own, size, percent))
     classes = found.where("n_shingles > 0").groupBy("n_shingles", "key_a", "key_b").agg(F.min("doc_id").alias("class"))
-    # A class takes its prefix from its first document; a repeated row of that document gives the same again.
+    # A class takes its parts from its first document; a repeated row of that document gives the same again.
     heads = found.join(classes.select(F.col("class").alias("doc_id")), "doc_id", "left_semi").where("n_shingles > 0")
-    rough = components(rough_edges(heads, n, percent))
+    rough = components(rough_edges(heads, n))
     count = rough.groupBy("component").agg(F.count(F.lit(1)).alias("many"))
     placed = materialise(rough.join(count, "component").select("component", F.col("node").alias("doc_id"), F.ceil(F.col("many") / chunk).cast("int").alias("chunks")).withColumn("chunk", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).cast("int")))
     part = lambda c: F.xxhash64("component", c)
