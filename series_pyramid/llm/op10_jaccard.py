@@ -9,7 +9,7 @@
    class also takes part in the class below.  Classes with an equal part form
    rough groups.
 3. Each rough group gets its texts and a signature tree (see ``sigtree``), whose
-   dual traversal finds exact links.  Groups beyond ``CHUNK`` sets are dealt to
+   dual traversal finds exact links.  Groups beyond ``CHUNK`` sets or ``CHUNK_SHINGLES`` shingles are dealt to
    chunks: links inside chunks, then between one representative of each
    chunk's largest component, then between all sets outside the group's largest
    component and all chunks; so no task holds a group and none is cut short.
@@ -37,7 +37,7 @@ from .textscan import LOWER, SPACED, RangeHash, mix, word_hashes, words
 U = np.uint64
 
 SHINGLE, PERCENT = 3, 90
-CHUNK = 1500
+CHUNK, CHUNK_SHINGLES = 1500, 500_000
 BATCH, ROWS = 1 << 20, 60_000
 #: Keys of parts that a task holds before it sends them on.
 HELD = 800_000
@@ -214,7 +214,7 @@ def _many(whole, size):
     return np.concatenate([p[0] for p in parts]), np.concatenate([[0], *(p[1][1:] + a for p, a in zip(parts, at, strict=False))])
 
 
-def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, chunk: int = CHUNK) -> DataFrame:
+def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, chunk: int = CHUNK, shingle_limit: int = CHUNK_SHINGLES) -> DataFrame:
     """doc_id, n_shingles, component_id of every document."""
     spark = docs.sparkSession
     n = buckets(spark)
@@ -225,8 +225,9 @@ def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT
     # A class takes its parts from its first document; a repeated row of that document gives the same again.
     heads = found.join(classes.select(F.col("class").alias("doc_id")), "doc_id", "left_semi").where("n_shingles > 0")
     rough = components(rough_edges(heads, n))
-    count = rough.groupBy("component").agg(F.count(F.lit(1)).alias("many"))
-    placed = materialise(rough.join(count, "component").select("component", F.col("node").alias("doc_id"), F.ceil(F.col("many") / chunk).cast("int").alias("chunks")).withColumn("chunk", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).cast("int")))
+    members = rough.select("component", F.col("node").alias("doc_id")).join(heads.select("doc_id", "n_shingles").distinct(), "doc_id")
+    count = members.groupBy("component").agg(F.greatest(F.ceil(F.count(F.lit(1)) / chunk), F.ceil(F.sum("n_shingles") / shingle_limit)).cast("int").alias("chunks"))
+    placed = materialise(members.join(count, "component").select("component", "doc_id", "chunks", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).cast("int").alias("chunk")))
     part = lambda c: F.xxhash64("component", c)
     texts = own.join(placed.hint("shuffle_hash"), "doc_id")
     first = materialise(tree_links(texts.select(part(F.col("chunk")).alias("part"), "doc_id", F.col("doc_id").alias("label"), F.lit(True).alias("home"), "text"), size, percent))

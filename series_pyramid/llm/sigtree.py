@@ -117,6 +117,6 @@ def links(tokens: np.ndarray, bounds: np.ndarray, labels: np.ndarray, home: np.n
         y = (pairs[1][:, None, None] * FAN + child[None, None, :] + 0 * child[None, :, None]).ravel()
         inside = (x < below) & (y < below) & ((x < y) if level == 1 else (x <= y))
         pairs = possible(level - 1, x[inside], y[inside])
-        for i in range(0, pairs.shape[1], 4096):
-            stack.append((level - 1, pairs[:, i : i + 4096]))
+        for i in range(0, pairs.shape[1], 1024):
+            stack.append((level - 1, pairs[:, i : i + 1024]))
     return groups.links
