@@ -10,9 +10,10 @@
    rough groups.
 3. Each rough group gets its texts and a signature tree (see ``sigtree``), whose
    dual traversal finds exact links.  Groups beyond ``CHUNK`` sets or ``CHUNK_SHINGLES`` shingles are dealt to
-   chunks: links inside chunks, then between one representative of each
-   chunk's largest component, then between all sets outside the group's largest
-   component and all chunks; so no task holds a group and none is cut short.
+   chunks: links inside chunks, then between all sets and the most central ones
+   of other chunks (what copies were made from), then between all sets outside
+   the group's largest component and all chunks; no task holds a group, and
+   none is cut short.
 4. Links make components; copies take their class's.
 
 Edge cases: null or empty text has an empty set and is linked with nothing;
@@ -31,7 +32,7 @@ from pyspark.sql import functions as F
 from .common import bound_batches, buckets, column, materialise, sized_batches, table, utf8_block
 from .components import components
 from .repeats import by_bucket
-from .sigtree import links
+from .sigtree import central, links
 from .textscan import LOWER, SPACED, RangeHash, mix, word_hashes, words
 
 U = np.uint64
@@ -195,15 +196,20 @@ def rough_edges(classes: DataFrame, n: int) -> DataFrame:
     return met.select("a", "b")
 
 
-def tree_links(members: DataFrame, size: int, percent: int) -> DataFrame:
-    """(a, b): links between sets of different labels in each (part) of rows part, doc_id, label, home, text."""
+def tree_links(members: DataFrame, size: int, percent: int, across: bool = False, pivots: int = 0) -> DataFrame:
+    """(a, b): links between sets of different labels in each part of rows part, doc_id, label, home, text.
+
+    ``across``: between sets at home and others only.  ``pivots``: so many of the
+    most central sets of a part come along as (a, a).
+    """
 
     def run(whole: pa.Table) -> pa.Table:
         h, bounds = shingles(*utf8_block(whole["text"]), size) if len(whole) <= ROWS else _many(whole, size)
         doc = column(whole, "doc_id").to_numpy()
         _, label = np.unique(column(whole, "label").to_numpy(), return_inverse=True)
-        found = links(h, bounds, label.astype(np.int64), column(whole, "home").to_numpy(zero_copy_only=False), percent)
-        return pa.table({"a": pa.array([doc[x] for x, _ in found], pa.int64()), "b": pa.array([doc[y] for _, y in found], pa.int64())})
+        found = links(h, bounds, label.astype(np.int64), column(whole, "home").to_numpy(zero_copy_only=False), percent, across=across)
+        best = central(h, bounds, pivots).tolist() if pivots else []
+        return pa.table({"a": pa.array([doc[x] for x, _ in found] + [doc[x] for x in best], pa.int64()), "b": pa.array([doc[y] for _, y in found] + [doc[x] for x in best], pa.int64())})
 
     return members.groupBy("part").applyInArrow(run, "a long, b long")
 
@@ -227,42 +233,55 @@ def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT
     rough = components(rough_edges(heads, n))
     members = rough.select("component", F.col("node").alias("doc_id")).join(heads.select("doc_id", "n_shingles").distinct(), "doc_id")
     count = members.groupBy("component").agg(F.greatest(F.ceil(F.count(F.lit(1)) / chunk), F.ceil(F.sum("n_shingles") / shingle_limit)).cast("int").alias("chunks"))
-    placed = materialise(members.join(count, "component").select("component", "doc_id", "chunks", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).cast("int").alias("chunk")))
+    placed = materialise(members.join(count, "component").select("component", "doc_id", "n_shingles", "chunks", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).cast("int").alias("chunk")))
     part = lambda c: F.xxhash64("component", c)
     texts = own.join(placed.hint("shuffle_hash"), "doc_id")
-    first = materialise(tree_links(texts.select(part(F.col("chunk")).alias("part"), "doc_id", F.col("doc_id").alias("label"), F.lit(True).alias("home"), "text"), size, percent))
-    edges = first
+    first = materialise(tree_links(texts.select(part(F.col("chunk")).alias("part"), "doc_id", F.col("doc_id").alias("label"), F.lit(True).alias("home"), "text"), size, percent, pivots=PIVOTS))
+    edges = first.where("a <> b")
     big = placed.where("chunks > 1")
     if not big.isEmpty():
-        edges = _across_chunks(own, big, first, part, size, percent)
+        edges = _across_chunks(own, big, first, size, percent, shingle_limit)
     merged = components(edges).select(F.col("node").alias("class"), F.col("component").alias("component_id"))
     named = classes.join(merged, "class", "left").select("n_shingles", "key_a", "key_b", F.coalesce("component_id", "class").alias("component_id"))
     return found.select("doc_id", "n_shingles", "key_a", "key_b").join(named, ["n_shingles", "key_a", "key_b"], "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
-def _across_chunks(own: DataFrame, big: DataFrame, first: DataFrame, part, size: int, percent: int) -> DataFrame:
+#: Most central sets of a chunk that all other chunks of its group are compared with.
+PIVOTS = 4
+
+
+def _across_chunks(own: DataFrame, big: DataFrame, first: DataFrame, size: int, percent: int, shingle_limit: int) -> DataFrame:
     """Links of rough groups that have several chunks, with those inside the chunks."""
 
     def labelled(edges):
         named = components(edges).select(F.col("node").alias("doc_id"), F.col("component").alias("label"))
         return big.join(named, "doc_id", "left").withColumn("label", F.coalesce("label", "doc_id"))
 
-    local = materialise(labelled(first))
-    # One representative for each chunk's largest component.
-    sizes = local.groupBy("component", "chunk", "label").agg(F.count(F.lit(1)).alias("n"))
-    best = sizes.groupBy("component", "chunk").agg(F.max_by("label", F.struct("n", -F.col("label"))).alias("doc_id")).select("component", "doc_id")
-    pivots = own.join(best.hint("shuffle_hash"), "doc_id")
-    second = tree_links(pivots.select(part(F.lit(-1)).alias("part"), "doc_id", F.col("doc_id").alias("label"), F.lit(True).alias("home"), "text"), size, percent)
-    edges = materialise(first.unionByName(second))
+    columns = ["component", "doc_id", "label", "chunk", "with", "home"]
+    here = lambda df, with_: df.select("component", "doc_id", "label", "chunk", with_.alias("with"), F.lit(True).alias("home"))
+    elsewhere = F.explode(F.filter(F.sequence(F.lit(0), F.col("chunks") - 1), lambda c: c != F.col("chunk")))
+
+    def joined(rows):
+        spread = own.join(rows.hint("shuffle_hash"), "doc_id")
+        return tree_links(spread.select(F.xxhash64("component", "chunk", "with").alias("part"), "doc_id", "label", "home", "text"), size, percent, across=True)
+
+    # Central sets first: copies are linked with what they were made from more often than with each other.
+    inside = first.where("a <> b")
+    local = materialise(labelled(inside))
+    pivots = local.join(first.where("a = b").select(F.col("a").alias("doc_id")).distinct(), "doc_id", "left_semi")
+    away = pivots.select("component", "doc_id", "label", elsewhere.alias("chunk"), F.lit(-1).alias("with"), F.lit(False).alias("home"))
+    edges = materialise(inside.unionByName(joined(here(local, F.lit(-1)).select(columns).unionByName(away.select(columns)))))
+    # Then whatever is outside its group's largest component, in chunks of its own, with all chunks.
     now = materialise(labelled(edges))
     sizes = now.groupBy("component", "label").agg(F.count(F.lit(1)).alias("n"))
     largest = sizes.groupBy("component").agg(F.max_by("label", F.struct("n", -F.col("label"))).alias("largest"))
-    ranked = now.join(largest, "component")
-    here = ranked.select("component", "doc_id", "label", "chunk", F.lit(True).alias("home"))
-    away = ranked.where("label <> largest").select("component", "doc_id", "label", F.explode(F.filter(F.sequence(F.lit(0), F.col("chunks") - 1), lambda c: c != F.col("chunk"))).alias("chunk"), F.lit(False).alias("home"))
-    spread = own.join(here.unionByName(away).hint("shuffle_hash"), "doc_id")
-    third = tree_links(spread.select(part(F.col("chunk")).alias("part"), "doc_id", "label", "home", "text"), size, percent)
-    return edges.unionByName(third)
+    ranked = now.join(largest, "component").withColumn("rest", F.col("label") != F.col("largest"))
+    shares = ranked.groupBy("component").agg(F.ceil(F.sum(F.when(F.col("rest"), F.col("n_shingles")).otherwise(0)) / shingle_limit).cast("int").alias("shares"))
+    split = ranked.join(shares, "component").where("shares > 0")
+    with_ = F.pmod(F.xxhash64("doc_id", F.lit(1)), F.col("shares")).cast("int")
+    home = split.withColumn("share", F.explode(F.sequence(F.lit(0), F.col("shares") - 1)))
+    away = split.where("rest").select("component", "doc_id", "label", elsewhere.alias("chunk"), with_.alias("with"), F.lit(False).alias("home"))
+    return edges.unionByName(joined(here(home, F.col("share")).select(columns).unionByName(away.select(columns))))
 
 
 def op10_jaccard(spark, sf_dir) -> DataFrame:

@@ -254,6 +254,10 @@ def shared_windows(sent: DataFrame, kind: Kind, n: int, find) -> DataFrame:
         order = np.lexsort((start, doc))
         # Sub-buckets of whole anchors, each of bounded size unless one anchor has more.
         order = order[np.argsort(anchor[order], kind="stable")]
+        # A repeated row of a document has sent the same place again.
+        twin = np.zeros(len(order), bool)
+        twin[1:] = (doc[order][1:] == doc[order][:-1]) & (start[order][1:] == start[order][:-1]) & (anchor[order][1:] == anchor[order][:-1])
+        order = order[~twin]
         sizes = np.cumsum([len(body[i]) for i in order])
         new = np.append(True, anchor[order][1:] != anchor[order][:-1])
         lead = np.flatnonzero(new)

@@ -40,12 +40,12 @@ def _count(x: np.ndarray) -> np.ndarray:
     return np.bitwise_count(x).sum(axis=-1).astype(np.int64)
 
 
-def links(tokens: np.ndarray, bounds: np.ndarray, labels: np.ndarray, home: np.ndarray, percent: int = 90, pivots: int = 4) -> list[tuple[int, int]]:
+def links(tokens: np.ndarray, bounds: np.ndarray, labels: np.ndarray, home: np.ndarray, percent: int = 90, pivots: int = 4, across: bool = False) -> list[tuple[int, int]]:
     """Pairs of sets of different labels that join all linked labels.
 
     ``tokens``: hashes, distinct in each set; ``bounds``: n+1 offsets of the sets;
-    ``home``: of a pair one set at least must be at home here.  Linked: percent
-    of the union is in common, or more.
+    ``across``: only pairs of a set at home here and one that is not.  Linked:
+    percent of the union is in common, or more.
     """
     n, sizes = len(bounds) - 1, np.diff(bounds)
     if n < 2:
@@ -74,13 +74,13 @@ def links(tokens: np.ndarray, bounds: np.ndarray, labels: np.ndarray, home: np.n
         # The set of median size among the labels that stand alone, most of all.
         alone = everyone[np.isin(groups.labels, values[counts == counts.min()])]
         x = int(alone[np.argsort(sizes[alone], kind="stable")[len(alone) // 2]])
-        others = everyone[(groups.labels != groups.labels[x]) & (home | home[x]) & (sizes * 100 >= percent * sizes[x]) & (sizes[x] * 100 >= percent * sizes)]
+        others = everyone[(groups.labels != groups.labels[x]) & ((home != home[x]) | (not across)) & (sizes * 100 >= percent * sizes[x]) & (sizes[x] * 100 >= percent * sizes)]
         groups.join(x, linked(x, others))
 
     order = np.lexsort((sizes, groups.labels))
     low = [_bitmaps(tokens, bounds)[order]]
     high = [low[0]]
-    least, most, label, homes = [sizes[order]], [sizes[order]], [groups.labels[order]], [home[order]]
+    least, most, label, homes, aways = [sizes[order]], [sizes[order]], [groups.labels[order]], [home[order]], [~home[order]]
     while len(least[-1]) > 1:
         at = np.arange(0, len(least[-1]), FAN)
         high.append(np.bitwise_or.reduceat(high[-1], at, axis=0))
@@ -90,10 +90,13 @@ def links(tokens: np.ndarray, bounds: np.ndarray, labels: np.ndarray, home: np.n
         a, b = np.minimum.reduceat(label[-1], at), np.maximum.reduceat(label[-1], at)
         label.append(np.where((a == b) & (a >= 0), a, -1))
         homes.append(np.logical_or.reduceat(homes[-1], at))
+        aways.append(np.logical_or.reduceat(aways[-1], at))
 
     def possible(level: int, x: np.ndarray, y: np.ndarray) -> np.ndarray:
         """Pairs of nodes of a level that can still hold a linked pair of sets of different labels."""
-        keep = ~((label[level][x] == label[level][y]) & (label[level][x] >= 0)) & (homes[level][x] | homes[level][y])
+        keep = ~((label[level][x] == label[level][y]) & (label[level][x] >= 0))
+        if across:
+            keep &= (homes[level][x] & aways[level][y]) | (aways[level][x] & homes[level][y])
         keep &= (most[level][x] * 100 >= percent * least[level][y]) & (most[level][y] * 100 >= percent * least[level][x])
         x, y = x[keep], y[keep]
         overlap = np.minimum(most[level][x] - _count(low[level][x] & ~high[level][y]), most[level][y] - _count(low[level][y] & ~high[level][x]))
@@ -120,3 +123,11 @@ def links(tokens: np.ndarray, bounds: np.ndarray, labels: np.ndarray, home: np.n
         for i in range(0, pairs.shape[1], 1024):
             stack.append((level - 1, pairs[:, i : i + 1024]))
     return groups.links
+
+
+def central(tokens: np.ndarray, bounds: np.ndarray, count: int) -> np.ndarray:
+    """The sets whose tokens are most common among the others': what copies are likely to be copies of."""
+    _, ids, often = np.unique(tokens, return_inverse=True, return_counts=True)
+    sizes = np.diff(bounds)
+    total = np.append(0, np.cumsum(often[ids]))[bounds]
+    return np.argsort(-np.diff(total) / np.maximum(sizes, 1), kind="stable")[:count]
