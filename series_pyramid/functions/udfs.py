@@ -5,21 +5,22 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegerType, LongType, StructType
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(IntegerType())
 def node_level(ids: pd.Series) -> pd.Series:
     """Level of a node: binary digits of its id, less one (exact for all 64-bit ids)."""
     return ids.map(lambda x: int(x).bit_length() - 1)
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(LongType())
 def column_extent(values: pd.Series) -> int:
     """Greatest less least value."""
     return int(values.max() - values.min())
 
 
-@F.udtf(returnType="id: bigint, up: bigint, steps: int")
+@F.udtf(returnType=StructType().add("id", LongType()).add("up", LongType()).add("steps", IntegerType()))
 class Ancestors:
     """All ancestors of a node, nearest first."""
 
@@ -30,7 +31,7 @@ class Ancestors:
             yield node, x, steps
 
 
-@F.udtf(returnType="x: bigint, y: bigint")
+@F.udtf(returnType=StructType().add("x", LongType()).add("y", LongType()))
 class DdaLine:
     """Pixels of a line, each end included."""
 
