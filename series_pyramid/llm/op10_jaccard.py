@@ -235,12 +235,13 @@ def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT
     count = members.groupBy("component").agg(F.greatest(F.ceil(F.count(F.lit(1)) / chunk), F.ceil(F.sum("n_shingles") / shingle_limit)).cast("int").alias("chunks"))
     placed = materialise(members.join(count, "component").select("component", "doc_id", "n_shingles", "chunks", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).cast("int").alias("chunk")))
     part = lambda c: F.xxhash64("component", c)
-    texts = own.join(placed.hint("shuffle_hash"), "doc_id")
+    # The texts of rough groups, cut out of the documents once for all phases.
+    texts = materialise(own.join(placed.hint("shuffle_hash"), "doc_id").select("doc_id", "text", "component", "chunk"))
     first = materialise(tree_links(texts.select(part(F.col("chunk")).alias("part"), "doc_id", F.col("doc_id").alias("label"), F.lit(True).alias("home"), "text"), size, percent, pivots=PIVOTS))
     edges = first.where("a <> b")
     big = placed.where("chunks > 1")
     if not big.isEmpty():
-        edges = _across_chunks(own, big, first, size, percent, shingle_limit)
+        edges = _across_chunks(texts.select("doc_id", "text"), big, first, size, percent, shingle_limit)
     merged = components(edges).select(F.col("node").alias("class"), F.col("component").alias("component_id"))
     named = classes.join(merged, "class", "left").select("n_shingles", "key_a", "key_b", F.coalesce("component_id", "class").alias("component_id"))
     return found.select("doc_id", "n_shingles", "key_a", "key_b").join(named, ["n_shingles", "key_a", "key_b"], "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
