@@ -1,16 +1,25 @@
 """Language by nearest centroid of TF-IDF n-gram vectors.
 
-Texts are folded (A-Z to lower case, everything but letters to a space) and
-counted into hashed one- to three-byte grams; counts are weighted with inverse
+Texts are folded (A-Z to lower case, digits to 0, everything else but letters
+to a space) and counted into hashed one- to three-byte grams; counts are weighted with inverse
 document frequencies and brought to length one.  Each language has several
 centroids, found by spherical k-means; a text takes the language of the
 centroid with the greatest cosine, and is marked rejected when that cosine
-is below the language's threshold.
+is below the language's threshold for texts of as many distinct grams.
+
+A threshold is a part of the cosine to expect, since short texts have low
+cosines in any language.  Both come from the sample: each half is held against
+centroids of the other half, the medians of these cosines by number of grams
+give the curve to expect, and a low quantile of a language's ratios to the
+curve gives its part.
 
 Document frequencies come from all rows to learn from.  The centroids and
 thresholds are fitted on at most ``SAMPLE`` rows a language, those with the
 least hash of their id: a bounded, documented sample.
 
+A language with a single row rejects nothing.  Strings that labelled rows hold
+too, such as hex digits, are near the centroids of those rows and stay.
+
 Edge cases: null text or text without a letter is ``und`` with score 0 and
 rejected; nothing to learn from makes every text ``und``; repeated rows give
 a row each; ties of cosine go to the first language in order.
@@ -26,12 +35,13 @@ from pyspark.sql import functions as F
 from .common import column, sized_batches, table, utf8_block
 
 DIMENSIONS, CLUSTERS, SAMPLE, ROUNDS = 2048, 4, 400, 12
-#: A text is rejected when its cosine is under this part of the least training cosines of its language.
-SLACK, QUANTILE = 0.4, 0.002
+#: A text is rejected when its cosine, over the one to expect, is under this quantile of its language; points of the curve.
+QUANTILE, KNOTS = 0.01, 16
 BATCH, ROWS = 1 << 20, 1024
 UNKNOWN = "und"
 
 _FOLD = np.full(256, 0x20, np.uint8)
+_FOLD[0x30:0x3A] = 0x30
 _FOLD[0x61:0x7B] = np.arange(0x61, 0x7B)
 _FOLD[0x41:0x5B] = np.arange(0x61, 0x7B)
 _FOLD[0x80:] = np.arange(0x80, 0x100)
@@ -77,19 +87,39 @@ def _centroids(x: np.ndarray, k: int, rounds: int) -> np.ndarray:
     return c
 
 
+def _apart(x: np.ndarray, k: int, rounds: int) -> np.ndarray:
+    """Greatest cosine of each text to the centroids of the half that it is not in."""
+    half = np.arange(len(x)) % 2 == 0
+    score = np.zeros(len(x))
+    for own in (half, ~half):
+        score[own] = (x[own] @ _centroids(x[~own], k, rounds).T).max(axis=1)
+    return score
+
+
+def _curve(many: np.ndarray, score: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Logarithm of the number of distinct grams and the cosine to expect there."""
+    parts = [p for p in np.array_split(np.argsort(many, kind="stable"), KNOTS) if len(p)]
+    at = [np.log(max(np.median(many[p]), 1)) for p in parts]
+    return np.array([0.0, *at]), np.array([0.0, *(np.median(score[p]) for p in parts)])
+
+
 class Model:
-    def __init__(self, languages, centroids, of, idf, least):
-        self.languages, self.centroids, self.of, self.idf, self.least = languages, centroids, of, idf, least
+    def __init__(self, languages, centroids, of, idf, least, curve):
+        self.languages, self.centroids, self.of, self.idf, self.least, self.curve = languages, centroids, of, idf, least, curve
+
+    def expected(self, many: np.ndarray) -> np.ndarray:
+        return np.interp(np.log(np.maximum(many, 1)), *self.curve)
 
     def predict(self, data: np.ndarray, offsets: np.ndarray):
         """Index of the language, cosine and rejection of each text."""
         if not len(self.languages):
             n = len(offsets) - 1
             return np.full(n, -1), np.zeros(n), np.ones(n, bool)
-        near = vectors(data, offsets, self.idf) @ self.centroids.T
+        x = vectors(data, offsets, self.idf)
+        near = x @ self.centroids.T
         best = np.argmax(near, axis=1)
         score = np.clip(near[np.arange(len(near)), best], 0, 1)
-        return self.of[best], score, score < self.least[self.of[best]]
+        return self.of[best], score, score < self.least[self.of[best]] * self.expected((x > 0).sum(axis=1))
 
 
 def fit(rows: DataFrame, dimensions: int = DIMENSIONS, clusters: int = CLUSTERS, sample: int = SAMPLE, rounds: int = ROUNDS) -> Model:
@@ -121,21 +151,25 @@ def fit(rows: DataFrame, dimensions: int = DIMENSIONS, clusters: int = CLUSTERS,
     idf = np.log((1 + n) / (1 + df)) + 1
     sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
     if not sizes:
-        return Model([], np.zeros((0, dimensions)), np.zeros(0, int), idf, np.zeros(0))
+        return Model([], np.zeros((0, dimensions)), np.zeros(0, int), idf, np.zeros(0), (np.zeros(1), np.zeros(1)))
     # A little more than the sample by a threshold on the hash, then the least hashes of each language.
     part = F.create_map(*[x for lang, many in sizes.items() for x in (F.lit(lang), F.lit(min(1.0, (sample + 4 * sample**0.5) / many)))])
     picked: dict[str, list] = {}
     for r in rows.withColumn("h", spread).where(F.col("h") < part[F.col("lang")] * float(1 << 30)).toLocalIterator():
         picked.setdefault(r["lang"], []).append((r["h"], str(r["doc_id"]), r["text"]))
-    languages, centres, of, least = sorted(picked), [], [], []
+    languages, centres, of, apart = sorted(picked), [], [], []
     for i, lang in enumerate(languages):
         texts = [t for _, _, t in sorted(picked[lang])[:sample]]
         x = np.concatenate([vectors(*utf8_block(pa.array(texts[j : j + ROWS], pa.string())), idf) for j in range(0, len(texts), ROWS)])
         c = _centroids(x, clusters, rounds)
         centres.append(c)
         of += [i] * len(c)
-        least.append(SLACK * float(np.quantile((x @ c.T).max(axis=1), QUANTILE)))
-    return Model(languages, np.concatenate(centres), np.array(of), idf, np.array(least))
+        apart.append(((x > 0).sum(axis=1), _apart(x, clusters, rounds)) if len(x) > 1 else (np.zeros(0, int), np.zeros(0)))
+    model = Model(languages, np.concatenate(centres), np.array(of), idf, np.zeros(len(languages)), _curve(*(np.concatenate(a) for a in zip(*apart, strict=True))))
+    for i, (many, score) in enumerate(apart):
+        if len(many):
+            model.least[i] = np.quantile(score / np.maximum(model.expected(many), 1e-9), QUANTILE)
+    return model
 
 
 def identify(docs: DataFrame, model: Model) -> DataFrame:
