@@ -38,7 +38,15 @@ def scan_pruned(spark, sf_dir):
 
 @query("sink_roundtrip", f"SELECT fmt, series_id, i, v FROM {EV} s, (VALUES ('csv'), ('json'), ('orc'), ('parquet')) t(fmt) WHERE i < 500")
 def sink_roundtrip(spark, sf_dir):
-    own = series.events(spark, sf_dir).where("i < 500")
+    return _sinks(spark, series.events(spark, sf_dir).where("i < 500"))
+
+
+@query("sink_roundtrip_whole", f"SELECT fmt, series_id, i, v FROM {EV} s, (VALUES ('csv'), ('json'), ('orc'), ('parquet')) t(fmt)")
+def sink_roundtrip_whole(spark, sf_dir):
+    return _sinks(spark, series.events(spark, sf_dir))
+
+
+def _sinks(spark, own):
     out, path = [], scratch(spark)
     for fmt in ("csv", "json", "orc", "parquet"):
         own.write.format(fmt).save(f"{path}/{fmt}")
@@ -64,6 +72,13 @@ def join_broadcast_ids(spark, sf_dir):
     return series.events(spark, sf_dir).join(F.broadcast(ids), "i").select("series_id", "i", "v")
 
 
+@query("join_ids_whole", f"SELECT series_id, i, v FROM {EV} JOIN (SELECT event_id FROM events) ON event_id = i")
+def join_ids_whole(spark, sf_dir):
+    """All ids: too many to broadcast, so the planner chooses."""
+    ids = read(spark, sf_dir, "events", "event_id").select(F.col("event_id").alias("i"))
+    return series.events(spark, sf_dir).join(ids, "i").select("series_id", "i", "v")
+
+
 @query("join_aligned_series", f"SELECT e.i, e.v AS left_v, o.v AS right_v FROM {EV} e JOIN {ORD} o ON e.i = o.i")
 def join_aligned_series(spark, sf_dir):
     a, b = series.events(spark, sf_dir).select("i", F.col("v").alias("left_v")), series.orders(spark, sf_dir).select("i", F.col("v").alias("right_v"))
@@ -101,7 +116,17 @@ def join_asof(spark, sf_dir):
 @query("join_interval", "SELECT o.event_id, count(e.event_id) AS near FROM (SELECT event_id FROM events WHERE event_id % 500 = 0) o JOIN events e ON e.event_id BETWEEN o.event_id - 20 AND o.event_id + 20 GROUP BY 1")
 def join_interval(spark, sf_dir):
     e = read(spark, sf_dir, "events", "event_id")
-    spans = e.where("event_id % 500 = 0").select(F.col("event_id").alias("centre"), F.greatest(F.col("event_id") - 20, F.lit(0)).alias("a"), (F.col("event_id") + 21).alias("b"))
+    return _near(e, e.where("event_id % 500 = 0"))
+
+
+@query("join_interval_whole", "SELECT o.event_id, count(e.event_id) AS near FROM events o JOIN events e ON e.event_id BETWEEN o.event_id - 20 AND o.event_id + 20 GROUP BY 1")
+def join_interval_whole(spark, sf_dir):
+    e = read(spark, sf_dir, "events", "event_id")
+    return _near(e, e)
+
+
+def _near(e, centres):
+    spans = centres.select(F.col("event_id").alias("centre"), F.greatest(F.col("event_id") - 20, F.lit(0)).alias("a"), (F.col("event_id") + 21).alias("b"))
     return scans.range_join(e, spans, "event_id", "a", "b", 64).groupBy(F.col("centre").alias("event_id")).agg(F.count(F.lit(1)).alias("near"))
 
 

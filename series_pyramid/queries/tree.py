@@ -45,6 +45,19 @@ def _forward():
 _forward()
 
 
+def _whole():
+    """The same five over the whole series, whatever its length."""
+    d, o = f"WITH {tree('ev')}, {DETAIL} SELECT * FROM detail", f"WITH {tree('ev')}, {ORDER} SELECT series_id, id, code FROM codes"
+    query("pyramid_detail_whole", d)(lambda s, p: forward.part(forward.build(series.events(s, p)), "detail"))
+    query("pyramid_order_whole", o)(lambda s, p: forward.part(forward.build(series.events(s, p)), "order"))
+    query("pyramid_detail_sql_whole", d)(lambda s, p: forward.build_sql(series.events(s, p)))
+    query("order_codes_2bit_whole", o)(lambda s, p: forward.order_rows(series.events(s, p)))
+    query("order_codes_1bit_whole", f"WITH {tree('ev')}, {ORDER} SELECT series_id, id, smaller FROM codes")(lambda s, p: forward.order_rows(series.events(s, p), 1))
+
+
+_whole()
+
+
 def parts(df, block=8):
     built = forward.build(df, block)
     return forward.part(built, "apex"), forward.part(built, "detail"), forward.part(built, "order")

@@ -152,6 +152,12 @@ def merged_ranges(spark, sf_dir):
     return spark.createDataFrame(merge_ranges(ids), "lo bigint, hi bigint")
 
 
+@query("merged_ranges_whole", "WITH ids AS (SELECT DISTINCT user_id AS id FROM events), g AS (SELECT id, id - row_number() OVER (ORDER BY id) AS g FROM ids) SELECT min(id) AS lo, max(id) AS hi FROM g GROUP BY g")
+def merged_ranges_whole(spark, sf_dir):
+    ids = [r[0] for r in spark.read.parquet(f"{sf_dir}/events.parquet").select("user_id").distinct().collect()]
+    return spark.createDataFrame(merge_ranges(ids), "lo bigint, hi bigint")
+
+
 # Boxes.
 
 
