@@ -138,7 +138,7 @@ def ssim_by_level(spark, sf_dir):
     view = View(0, "cum", 0, None, 1000, 600)
     answer = frontier.query(stored(spark, sf_dir, "cum"), view)
     out = []
-    for level in sorted(answer.by_level)[-4:]:
+    for level in sorted(answer.by_level):
         partial = frontier.Answer(answer.by_level[level], answer.links if level == max(answer.by_level) else [], 0, {}, answer.counters)
         drawn = raster.pixels(frontier.to_frame(spark, view, partial), axis)
         out.append(measures.ssim(full, drawn, 1000, 600).select(F.lit(level).alias("level"), "ssim"))
@@ -262,6 +262,69 @@ def w5_hybrid(spark, sf_dir):
     return union(out)
 
 
+# The whole scripts over the series at hand, whatever its length.
+
+
+def whole_script(kind: str, n: int) -> list[tuple[int, int, int]]:
+    """(a, b, w) of every step; a zoom is a range, one inside it and back."""
+    widths = [*range(64, 641, 64), *range(600, 6001, 600)]
+    return {
+        "w5_resize": lambda: scripts.resize(n, 50),
+        "w5_pan": lambda: scripts.pan(n, 50),
+        "w5_zoom": lambda: scripts.zoom(n, 150),
+        "w5_hybrid": lambda: _hybrid(n, 50),
+        "w7_zoom_levels": lambda: [(a, b, 1000) for a, b in scripts.progressive_zoom(n)],
+        "w7_pan_levels": lambda: [(a, b, 1000) for a, b in scripts.progressive_pan(n)],
+        "w7_resize_levels": lambda: [(0, n, w) for w in widths],
+    }[kind]()
+
+
+def _steps(spark, sf_dir, kind):
+    store = stored(spark, sf_dir, "ev")
+    n = frontier.info_of(store, "ev")["n"]
+    return store, [View(k, "ev", a, b, w) for k, (a, b, w) in enumerate(whole_script(kind, n))]
+
+
+def _whole(kind):
+    @query(f"{kind}_whole")
+    def run(spark, sf_dir):
+        store, views = _steps(spark, sf_dir, kind)
+        return answers(spark, store, views)
+
+
+def _whole_levels(kind):
+    @query(f"{kind}_whole")
+    def run(spark, sf_dir):
+        """What each step shows after each level; links are known after the last."""
+        store, views = _steps(spark, sf_dir, kind)
+        out = []
+        for view in views:
+            answer = frontier.query(store, view)
+            for level, known in answer.by_level.items():
+                links = answer.links if level == max(answer.by_level) else []
+                out.append(frontier.to_frame(spark, view, frontier.Answer(known, links, 0, {}, answer.counters)).select(F.lit(level).alias("level"), "*"))
+        return union(out)
+
+
+for _kind in ("w5_resize", "w5_pan", "w5_zoom"):
+    _whole(_kind)
+for _kind in ("w7_zoom_levels", "w7_pan_levels", "w7_resize_levels"):
+    _whole_levels(_kind)
+
+
+@query("w5_hybrid_whole")
+def w5_hybrid_whole(spark, sf_dir):
+    from ..plans.acceleration import TreeCache
+    from ..plans.interact import Session
+
+    chart = Session(stored(spark, sf_dir, "ev"), "ev", 1000, cache=TreeCache())
+    out = []
+    for k, step in enumerate(scripts.hybrid(chart.info["n"], 50)):
+        answer = getattr(chart, step[0])(*step[1:])
+        out.append(frontier.to_frame(spark, View(k, "ev", chart.view.a, chart.view.b, chart.view.w), answer))
+    return union(out)
+
+
 @query("w9_overview", sql.segments("nat", [(0, None, 0, None, 700, 600)]))
 def w9_overview(spark, sf_dir):
     return lineagg.aggregate(columns.place(series.nations(spark, sf_dir), [View(0, None, 0, None, 700, 600)]))

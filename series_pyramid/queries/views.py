@@ -203,7 +203,7 @@ def w8_ablation_nodes(spark, sf_dir):
     for setting, on in SETTINGS.items():
         chart = interact.Session(store, "ev", 200, cache=TreeCache() if on["cache"] else None, prune=on["prune"], prefetch=on["prefetch"], merge=on["merge"])
         given, cost = [], 0
-        for step in hybrid(chart.info["n"], 6, seed=7):
+        for step in hybrid(chart.info["n"], 50, seed=7):
             answer = getattr(chart, step[0])(*step[1:])
             given.append((answer.ranges, answer.links))
             cost += answer.counters.ranges
