@@ -2,7 +2,8 @@
 
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame; all but the last
 return the columns of documents.  Near duplicates follow the join's own
-contract: word shingles of three, and nine tenths in common.
+contract: word shingles of three, and nine tenths in common.  Where they tell
+documents apart, a hash of the text stands for an id that is null.
 """
 
 from __future__ import annotations
@@ -28,16 +29,22 @@ def lines(spark, docs, sf_dir):
     return kept.select(*(F.char_length("text").cast("long").alias(c) if c == "n_chars" else F.col(c) for c in docs.columns))
 
 
+def _keyed(docs):
+    return docs.withColumn("key", F.coalesce(F.col("doc_id").cast("long"), F.xxhash64("text")))
+
+
 def near(spark, docs, sf_dir):
     """Of each group of near duplicates, the document with the least id."""
-    stay = near_duplicates(docs).where("component_id = doc_id").select("doc_id").distinct()
-    return docs.join(stay, "doc_id", "left_semi").select(*docs.columns)
+    keyed = _keyed(docs)
+    stay = near_duplicates(keyed.select(F.col("key").alias("doc_id"), "text")).where("component_id = doc_id").select(F.col("doc_id").alias("key")).distinct()
+    return keyed.join(stay, "key", "left_semi").select(*docs.columns)
 
 
 def benchmark(spark, docs, sf_dir):
     """Documents without any window of a benchmark item."""
-    found = contamination(docs, table(spark, sf_dir, "benchmark")).where(F.size("spans") > 0).select("doc_id").distinct()
-    return docs.join(found, "doc_id", "left_anti").select(*docs.columns)
+    keyed = _keyed(docs)
+    found = contamination(keyed.select(F.col("key").alias("doc_id"), "text"), table(spark, sf_dir, "benchmark")).where(F.size("spans") > 0).select(F.col("doc_id").alias("key")).distinct()
+    return keyed.join(found, "key", "left_anti").select(*docs.columns)
 
 
 def packing(spark, docs, sf_dir):

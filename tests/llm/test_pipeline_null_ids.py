@@ -1,0 +1,14 @@
+"""Rows without an id pass the stages that join by id as others do."""
+
+import corpus_pipeline
+
+
+def test_null_ids(spark, sf):
+    from .conftest import texts
+
+    rows, passage = texts()
+    made = [(None, rows[0]), (None, rows[1]), (None, None), (None, f"before {passage} after"), (7, rows[2])]
+    docs = spark.createDataFrame(made, "doc_id long, text string")
+    assert corpus_pipeline.near(spark, docs, sf).count() == len(made)
+    kept = {r["text"] for r in corpus_pipeline.benchmark(spark, docs, sf).collect()}
+    assert kept == {rows[0], rows[1], None, rows[2]}
