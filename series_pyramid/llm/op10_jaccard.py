@@ -3,17 +3,19 @@
 1. Each text becomes its set of distinct word shingles; equal sets are one class
    from then on.
 2. Partition filter: linked sets of which the smaller has n shingles differ in at
-   most d = n (100 - percent) / percent shingles, so of d + 1 parts, made by the
-   shingles' hashes, at least one is equal in both.  The number of parts
-   follows from the smaller set's size class; a set near the lower end of its
-   class also takes part in the class below.  Classes with an equal part form
-   rough groups.
+   most d = n (100 - percent) / percent shingles, so of d + 1 + e parts, made by
+   the shingles' hashes, at least e + 1 are equal in both.  A set thus needs no
+   part of ``WEAK`` shingles or fewer (which strangers would share) as long as it
+   has at most e of them; a set with more also takes part in another dealing of
+   its shingles, and so on; in the last one all its parts count.  d and e follow
+   from the smaller set's size class; a set near the lower end of its class also
+   takes part in the class below.  Classes with an equal part form rough groups.
 3. Each rough group gets its texts and a signature tree (see ``sigtree``), whose
-   dual traversal finds exact links.  Groups beyond ``CHUNK`` sets or ``CHUNK_SHINGLES`` shingles are dealt to
-   chunks: links inside chunks, then between all sets and the most central ones
-   of other chunks (what copies were made from), then between all sets outside
-   the group's largest component and all chunks; no task holds a group, and
-   none is cut short.
+   dual traversal finds exact links.  Groups beyond ``CHUNK`` sets or
+   ``CHUNK_SHINGLES`` shingles are dealt to chunks: links inside chunks, then
+   between all chunks and a few central sets of the group (what copies were made
+   from), then between the sets outside the group's largest component and all
+   chunks; no task holds a group, and none is cut short.
 4. Links make components; copies take their class's.
 
 Edge cases: null or empty text has an empty set and is linked with nothing;
@@ -26,7 +28,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import bound_batches, buckets, column, materialise, sized_batches, table, utf8_block
@@ -43,7 +45,9 @@ BATCH, ROWS = 1 << 20, 60_000
 #: Keys of parts that a task holds before it sends them on.
 HELD = 800_000
 #: Ratio of the greatest to the least size of a class.
-SPREAD = 1.5
+SPREAD = 1.25
+#: Parts of so many shingles or fewer are weak; dealings of a set's shingles to parts, of which the last takes weak parts too.
+WEAK, DEALINGS = 2, 12
 
 
 def shingles(data, offsets, size: int = SHINGLE):
@@ -86,25 +90,38 @@ def part_keys(h: np.ndarray, bounds: np.ndarray, percent: int) -> tuple[np.ndarr
     tops = size_classes(int(n.max()) if len(n) else 0, percent)
     own = np.searchsorted(tops, n)
     doc = np.repeat(np.arange(len(n)), n)
+    content = mix(h + U(0x1234567))
     keys, of = [], []
     for below in (0, 1):
         c = np.maximum(own - below, 0)
-        parts = tops[c] * (100 - percent) // percent + 1
-        # One part only: linked sets are equal, and those are one class already.
-        takes = (n > 0) & (parts > 1)
+        differ = tops[c] * (100 - percent) // percent
+        spare = np.where(differ > 3, 1 + differ // 4, 0)
+        # No difference allowed: linked sets are equal, and those are one class already.
+        live = (n > 0) & (differ > 0)
         if below:
-            takes &= tops[c] * 100 >= percent * n
-        parts = np.where(takes, parts, 0)
-        base = np.append(0, np.cumsum(parts))
-        inside = takes[doc]
-        sums = np.zeros(base[-1], U)
-        t = h[inside]
-        at = base[doc[inside]] + (mix(t ^ U(0xA5A5A5A5)) % parts[doc[inside]].astype(U)).astype(np.int64)
-        np.add.at(sums, at, mix(t + U(0x1234567)))
-        which = np.repeat(np.arange(len(n)), parts)
-        number = np.arange(base[-1]) - base[which]
-        keys.append(mix(sums ^ mix((c[which] * 1_000_003 + number).astype(U))))
-        of.append(which)
+            live &= tops[c] * 100 >= percent * n
+        for dealing in range(DEALINGS):
+            at = np.flatnonzero(live)
+            if not len(at):
+                break
+            width = (differ + 1 + spare)[at]
+            base = np.append(0, np.cumsum(width))
+            inside = live[doc]
+            local = (np.cumsum(live) - 1)[doc[inside]]
+            place = base[local] + (mix(h[inside] ^ U(0xA5A5A5A5 + 0x10001 * dealing)) % width[local].astype(U)).astype(np.int64)
+            sums = np.zeros(base[-1], U)
+            np.add.at(sums, place, content[inside])
+            strong = (np.bincount(place, minlength=base[-1]) > WEAK) | (dealing == DEALINGS - 1)
+            which = np.repeat(np.arange(len(at)), width)
+            number = np.arange(base[-1]) - base[which]
+            salt = mix(((c[at][which] * DEALINGS + dealing) * 100_000_007 + number).astype(U))
+            keys.append(mix(sums ^ salt)[strong])
+            of.append(at[which[strong]])
+            again = np.bincount(which, ~strong, len(at)) > spare[at]
+            live = np.zeros(len(n), bool)
+            live[at[again]] = True
+    if not keys:
+        return np.zeros(0, U), np.zeros(len(n) + 1, np.int64)
     keys, of = np.concatenate(keys), np.concatenate(of)
     order = np.argsort(of, kind="stable")
     return keys[order], np.searchsorted(of[order], np.arange(len(n) + 1))
@@ -197,19 +214,28 @@ def rough_edges(classes: DataFrame, n: int) -> DataFrame:
 
 
 def tree_links(members: DataFrame, size: int, percent: int, across: bool = False, pivots: int = 0) -> DataFrame:
-    """(a, b): links between sets of different labels in each part of rows part, doc_id, label, home, text.
+    """(a, b): what joins the labels of each part of rows part, doc_id, label, home, text.
 
-    ``across``: between sets at home and others only.  ``pivots``: so many of the
-    most central sets of a part come along as (a, a).
+    Inside a part: each set's least partner by links, direct or not, and so many
+    (``pivots``) of the most central sets as (a, a).  ``across``: links between sets
+    at home and others only, as pairs of labels.
     """
 
     def run(whole: pa.Table) -> pa.Table:
         h, bounds = shingles(*utf8_block(whole["text"]), size) if len(whole) <= ROWS else _many(whole, size)
-        doc = column(whole, "doc_id").to_numpy()
-        _, label = np.unique(column(whole, "label").to_numpy(), return_inverse=True)
-        found = links(h, bounds, label.astype(np.int64), column(whole, "home").to_numpy(zero_copy_only=False), percent, across=across)
-        best = central(h, bounds, pivots).tolist() if pivots else []
-        return pa.table({"a": pa.array([doc[x] for x, _ in found] + [doc[x] for x in best], pa.int64()), "b": pa.array([doc[y] for _, y in found] + [doc[x] for x in best], pa.int64())})
+        doc, label = column(whole, "doc_id").to_numpy(), column(whole, "label").to_numpy()
+        names, number = np.unique(label, return_inverse=True)
+        home = column(whole, "home").to_numpy(zero_copy_only=False)
+        groups = links(h, bounds, number.astype(np.int64), home, percent, across=across)
+        if across:
+            a, b = label[[x for x, _ in groups.links]], label[[y for _, y in groups.links]]
+        else:
+            least = np.full(len(names), np.iinfo(np.int64).max)
+            np.minimum.at(least, groups.labels, doc)
+            far = np.flatnonzero(least[groups.labels] != doc)
+            best = central(h, bounds, pivots)
+            a, b = np.concatenate([least[groups.labels[far]], doc[best]]), np.concatenate([doc[far], doc[best]])
+        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
     return members.groupBy("part").applyInArrow(run, "a long, b long")
 
@@ -247,17 +273,12 @@ def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT
     return found.select("doc_id", "n_shingles", "key_a", "key_b").join(named, ["n_shingles", "key_a", "key_b"], "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
-#: Most central sets of a chunk that all other chunks of its group are compared with.
-PIVOTS = 4
+#: Most central sets of a chunk that offer themselves, and those of a group that all its chunks are compared with.
+PIVOTS, GROUP_PIVOTS = 4, 48
 
 
 def _across_chunks(own: DataFrame, big: DataFrame, first: DataFrame, size: int, percent: int, shingle_limit: int) -> DataFrame:
-    """Links of rough groups that have several chunks, with those inside the chunks."""
-
-    def labelled(edges):
-        named = components(edges).select(F.col("node").alias("doc_id"), F.col("component").alias("label"))
-        return big.join(named, "doc_id", "left").withColumn("label", F.coalesce("label", "doc_id"))
-
+    """What joins the sets of rough groups that have several chunks, and of all others."""
     columns = ["component", "doc_id", "label", "chunk", "with", "home"]
     here = lambda df, with_: df.select("component", "doc_id", "label", "chunk", with_.alias("with"), F.lit(True).alias("home"))
     elsewhere = F.explode(F.filter(F.sequence(F.lit(0), F.col("chunks") - 1), lambda c: c != F.col("chunk")))
@@ -268,12 +289,16 @@ def _across_chunks(own: DataFrame, big: DataFrame, first: DataFrame, size: int,
 
     # Central sets first: copies are linked with what they were made from more often than with each other.
     inside = first.where("a <> b")
-    local = materialise(labelled(inside))
-    pivots = local.join(first.where("a = b").select(F.col("a").alias("doc_id")).distinct(), "doc_id", "left_semi")
+    local = materialise(big.join(inside.select(F.col("b").alias("doc_id"), F.col("a").alias("label")), "doc_id", "left").withColumn("label", F.coalesce("label", "doc_id")))
+    weight = local.groupBy("component", "label").agg(F.count(F.lit(1)).alias("n"))
+    offered = local.join(first.where("a = b").select(F.col("a").alias("doc_id")).distinct(), "doc_id", "left_semi").join(weight, ["component", "label"])
+    place = F.row_number().over(Window.partitionBy("component").orderBy(F.desc("n"), "doc_id"))
+    pivots = offered.withColumn("place", place).where(F.col("place") <= GROUP_PIVOTS)
     away = pivots.select("component", "doc_id", "label", elsewhere.alias("chunk"), F.lit(-1).alias("with"), F.lit(False).alias("home"))
     edges = materialise(inside.unionByName(joined(here(local, F.lit(-1)).select(columns).unionByName(away.select(columns)))))
     # Then whatever is outside its group's largest component, in chunks of its own, with all chunks.
-    now = materialise(labelled(edges))
+    named = components(edges).select(F.col("node").alias("label"), F.col("component").alias("joined"))
+    now = materialise(local.join(named, "label", "left").withColumn("label", F.coalesce("joined", "label")).drop("joined"))
     sizes = now.groupBy("component", "label").agg(F.count(F.lit(1)).alias("n"))
     largest = sizes.groupBy("component").agg(F.max_by("label", F.struct("n", -F.col("label"))).alias("largest"))
     ranked = now.join(largest, "component").withColumn("rest", F.col("label") != F.col("largest"))

@@ -4,7 +4,7 @@ A leaf is a set with its size and a bitmap of its hashed tokens; a node holds
 the OR and the AND of its leaves' bitmaps and their range of sizes.  Two nodes
 are traversed together only while the greatest overlap that bitmaps and sizes
 allow can still reach the threshold, and while they aren't known to be one
-component already.
+component already, which the nodes learn as links are found.
 """
 
 from __future__ import annotations
@@ -40,8 +40,8 @@ def _count(x: np.ndarray) -> np.ndarray:
     return np.bitwise_count(x).sum(axis=-1).astype(np.int64)
 
 
-def links(tokens: np.ndarray, bounds: np.ndarray, labels: np.ndarray, home: np.ndarray, percent: int = 90, pivots: int = 4, across: bool = False) -> list[tuple[int, int]]:
-    """Pairs of sets of different labels that join all linked labels.
+def links(tokens: np.ndarray, bounds: np.ndarray, labels: np.ndarray, home: np.ndarray, percent: int = 90, across: bool = False) -> Groups:
+    """Links between sets of different labels that join all linked labels, and the labels then.
 
     ``tokens``: hashes, distinct in each set; ``bounds``: n+1 offsets of the sets;
     ``across``: only pairs of a set at home here and one that is not.  Linked:
@@ -49,7 +49,7 @@ def links(tokens: np.ndarray, bounds: np.ndarray, labels: np.ndarray, home: np.n
     """
     n, sizes = len(bounds) - 1, np.diff(bounds)
     if n < 2:
-        return []
+        return Groups(labels)
     _, ids = np.unique(tokens, return_inverse=True)
     groups, mark = Groups(labels), np.zeros(int(ids.max()) + 1 if len(ids) else 1, bool)
 
@@ -65,33 +65,31 @@ def links(tokens: np.ndarray, bounds: np.ndarray, labels: np.ndarray, home: np.n
         mark[ids[bounds[x] : bounds[x + 1]]] = False
         return others[100 * common >= percent * (sizes[x] + each - common)]
 
-    # A few pivots first: most of a tight group is linked with one of them.
-    everyone = np.arange(n)
-    for _ in range(pivots):
-        values, counts = np.unique(groups.labels, return_counts=True)
-        if len(values) < 2:
-            return groups.links
-        # The set of median size among the labels that stand alone, most of all.
-        alone = everyone[np.isin(groups.labels, values[counts == counts.min()])]
-        x = int(alone[np.argsort(sizes[alone], kind="stable")[len(alone) // 2]])
-        others = everyone[(groups.labels != groups.labels[x]) & ((home != home[x]) | (not across)) & (sizes * 100 >= percent * sizes[x]) & (sizes[x] * 100 >= percent * sizes)]
-        groups.join(x, linked(x, others))
-
     order = np.lexsort((sizes, groups.labels))
     low = [_bitmaps(tokens, bounds)[order]]
     high = [low[0]]
-    least, most, label, homes, aways = [sizes[order]], [sizes[order]], [groups.labels[order]], [home[order]], [~home[order]]
+    least, most, homes, aways = [sizes[order]], [sizes[order]], [home[order]], [~home[order]]
     while len(least[-1]) > 1:
         at = np.arange(0, len(least[-1]), FAN)
         high.append(np.bitwise_or.reduceat(high[-1], at, axis=0))
         low.append(np.bitwise_and.reduceat(low[-1], at, axis=0))
         least.append(np.minimum.reduceat(least[-1], at))
         most.append(np.maximum.reduceat(most[-1], at))
-        a, b = np.minimum.reduceat(label[-1], at), np.maximum.reduceat(label[-1], at)
-        label.append(np.where((a == b) & (a >= 0), a, -1))
         homes.append(np.logical_or.reduceat(homes[-1], at))
         aways.append(np.logical_or.reduceat(aways[-1], at))
 
+    def named() -> list[np.ndarray]:
+        """The label of each node of each level, -1 where its sets have several."""
+        out = [groups.labels[order]]
+        for above in least[1:]:
+            at = np.arange(0, len(out[-1]), FAN)
+            a, b = np.minimum.reduceat(out[-1], at), np.maximum.reduceat(out[-1], at)
+            out.append(np.where((a == b) & (a >= 0), a, -1))
+            assert len(out[-1]) == len(above)
+        return out
+
+    label, known = named(), 0
+
     def possible(level: int, x: np.ndarray, y: np.ndarray) -> np.ndarray:
         """Pairs of nodes of a level that can still hold a linked pair of sets of different labels."""
         keep = ~((label[level][x] == label[level][y]) & (label[level][x] >= 0))
@@ -107,6 +105,10 @@ def links(tokens: np.ndarray, bounds: np.ndarray, labels: np.ndarray, home: np.n
     stack = [(len(least) - 1, np.zeros((2, 1), np.int64))]
     while stack:
         level, pairs = stack.pop()
+        if len(groups.links) > known:
+            label, known = named(), len(groups.links)
+        same = (label[level][pairs[0]] == label[level][pairs[1]]) & (label[level][pairs[0]] >= 0)
+        pairs = pairs[:, ~same]
         if level == 0:
             x, y = order[pairs[0]], order[pairs[1]]
             for one in np.unique(x):
@@ -122,7 +124,7 @@ def links(tokens: np.ndarray, bounds: np.ndarray, labels: np.ndarray, home: np.n
         pairs = possible(level - 1, x[inside], y[inside])
         for i in range(0, pairs.shape[1], 1024):
             stack.append((level - 1, pairs[:, i : i + 1024]))
-    return groups.links
+    return groups
 
 
 def central(tokens: np.ndarray, bounds: np.ndarray, count: int) -> np.ndarray:
