@@ -7,7 +7,8 @@ document's text that can hold one of them is streamed through its shard, which
 reports each occurrence.  The earliest stays, the words of all others go.
 
 Edge cases: null or empty text has no words; documents shorter than a window
-keep all words; repeated rows of one doc_id are the same document; other
+keep all words; rows of one doc_id are the same document, each
+with its own text (a window at an earlier place in any of them comes first); other
 columns are ignored; an empty table gives no rows.
 """
 
@@ -28,7 +29,7 @@ WORDS = Kind(True, LENGTH, GRAM)
 
 
 def automaton_finder(kind: Kind):
-    """Windows of the parts that an earlier part has too, by a compiled automaton."""
+    """Windows that several parts have, by a compiled automaton: every occurrence of each."""
 
     def find(parts: list[bytes]):
         data, offsets = utf8_block(pa.array(parts, pa.binary()).cast(pa.string()))
@@ -44,29 +45,27 @@ def automaton_finder(kind: Kind):
         confirmed = np.flatnonzero(counts > 1)
         none = np.zeros(0, np.int64)
         if not len(confirmed):
-            return none, none
+            return none, none, none
         shard = ahocorasick.Automaton(ahocorasick.STORE_INTS, ahocorasick.KEY_SEQUENCE)
         words = numbers.tolist()
         for n, i in enumerate(start[first[confirmed]].tolist()):
             shard.add_word(tuple(words[i : i + kind.length]), n)
         shard.make_automaton()
         has = np.unique(part[(counts > 1)[inverse]])
-        seen, at, of = set(), [], []
+        at, of, which = [], [], []
         for p in has.tolist():
             for end, n in shard.iter(tuple(words[bounds[p] : bounds[p + 1]])):
-                if n in seen:
-                    of.append(p)
-                    at.append(end - kind.length + 1)
-                else:
-                    seen.add(n)
-        return np.array(of, np.int64), np.array(at, np.int64)
+                of.append(p)
+                at.append(end - kind.length + 1)
+                which.append(n)
+        return np.array(of, np.int64), np.array(at, np.int64), np.array(which, np.int64)
 
     return find
 
 
-def dedup_phrases(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
+def dedup_phrases(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, **bounds: int) -> DataFrame:
     """Every document: n_symbols and n_removed (words), n_spans and the kept words joined by spaces."""
-    kind = Kind(True, length, gram)
+    kind = Kind(True, length, gram, **bounds)
     return without_spans(docs, repeated_spans(docs, kind, automaton_finder(kind)), kind, "string")
 
 

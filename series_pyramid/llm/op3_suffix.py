@@ -3,13 +3,15 @@
 The texts that can share a string (see ``repeats``) are dealt to buckets; in a
 bucket they form shards, each with its own Burrows-Wheeler transform.  The
 transforms are merged by refining their interleaving: from the order by k
-symbols, one stable counting pass by the transform's symbols gives the order by
-k + 1, without any suffix of the merged text being sorted.  The passes also
-carry along which neighbours still agree, that is, common prefixes: after
-``length`` passes the runs of agreeing neighbours are the repeated strings.
+symbols, one stable counting pass by the transform's next two symbols gives the
+order by k + 2, without any suffix of the merged text being sorted.  The passes
+also carry along which neighbours still agree, that is, common prefixes, and let
+go what agrees with nothing: at ``length`` symbols the runs of agreeing
+neighbours are the repeated strings.
 
 Edge cases: null text is empty; texts shorter than ``length`` bytes keep all;
-repeated rows of one doc_id are the same document; other columns are ignored;
+rows of one doc_id are the same document, each with its own text (a string at an
+earlier place in any of them comes first); other columns are ignored;
 cuts may fall inside a character, so what is kept is binary.
 """
 
@@ -66,32 +68,39 @@ class Transform:
 
 
 def merge(transforms: list[Transform], depth: int) -> tuple[np.ndarray, np.ndarray]:
-    """Rows of all transforms in order of their suffixes' first ``depth`` symbols, and the number of each row's run of equal ones."""
+    """Rows of all transforms whose suffixes share their first ``depth`` symbols with others, and the number of each one's run.
+
+    A pass takes two symbols.  Rows alone in their run leave at once: no longer
+    suffix of theirs can have company again.  So do rows at the start of their
+    string.
+    """
     at = np.cumsum([0, *(len(t.symbols) for t in transforms)])
     symbols = np.concatenate([t.symbols for t in transforms])
-    longer = np.concatenate([t.longer + a for t, a in zip(transforms, at, strict=False)]).astype(np.int32)
-    ends = np.concatenate([np.arange(a, a + t.ends, dtype=np.int32) for t, a in zip(transforms, at, strict=False)])
-    order = np.arange(at[-1], dtype=np.int32)
+    longer = np.concatenate([t.longer + a for t, a in zip(transforms, at, strict=False)])
+    used, small = np.unique(symbols, return_inverse=True)
+    width = len(used)
+    second, twice = small[longer], longer[longer]
+    # Two symbols in 16 bits, as UTF-8 has at most 243 different bytes: numpy then sorts them by counting.
+    pair = (second * width + small).astype(np.uint16 if width * width <= 1 << 16 else np.int64)
+    open_ = (symbols != 0) & (symbols[longer] != 0)
+    order = np.arange(at[-1])
     run = np.zeros(at[-1], np.int32)
-    n_ends = len(ends)
-    for _ in range(depth):
-        now = symbols[order]
-        by = np.argsort(now, kind="stable")
-        now, run = now[by], run[by]
-        order = longer[order[by]]
-        order[:n_ends] = ends  # ends agree with each other, in order of shards
-        new = np.empty(len(run), np.int32)
-        new[0] = 0
-        new[1:] = (now[1:] != now[:-1]) | (run[1:] != run[:-1])
-        new[1:n_ends] = 0
-        if n_ends < len(new):
-            new[n_ends] = 1
-        run = np.cumsum(new, dtype=np.int32)
+    steps = [(pair, twice, open_)] * (depth // 2) + [(small.astype(np.uint16), longer, symbols != 0)] * (depth % 2)
+    for by, onward, goes in steps:
+        live = goes[order]
+        order, run = order[live], run[live]
+        key = by[order]
+        sort = np.argsort(key, kind="stable")
+        key, run, order = key[sort], run[sort], onward[order[sort]]
+        new = np.ones(len(run) + 1, bool)
+        new[1:-1] = (key[1:] != key[:-1]) | (run[1:] != run[:-1])
+        shared = ~(new[:-1] & new[1:])
+        order, run = order[shared], np.cumsum(new[:-1], dtype=np.int32)[shared]
     return order, run
 
 
 def merge_finder(length: int):
-    """Strings of ``length`` bytes of the parts that an earlier part has too, from merged transforms."""
+    """Strings of ``length`` bytes that several parts have, from merged transforms."""
 
     def find(parts: list[bytes]):
         shards, held, size = [], [], 0
@@ -108,22 +117,14 @@ def merge_finder(length: int):
         base = np.cumsum([0, *(sum(sizes[own]) for own in shards)])
         place = np.concatenate([t.places + b for t, b in zip(transforms, base, strict=False)])[order]
         part = np.searchsorted(begins, place, "right") - 1
-        at = place - begins[part]
-        whole = at + length < sizes[part]
-        part, at, run = part[whole], at[whole], run[whole]
-        if not len(run):
-            return part, at
-        cut = np.flatnonzero(np.append(True, run[1:] != run[:-1]))
-        earliest = np.repeat(np.minimum.reduceat(part, cut), np.diff(np.append(cut, len(run))))
-        later = part > earliest
-        return part[later], at[later]
+        return part, place - begins[part], run.astype(np.int64)
 
     return find
 
 
-def dedup_bytes(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
+def dedup_bytes(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, **bounds: int) -> DataFrame:
     """Every document: n_symbols and n_removed (bytes), n_spans and the kept bytes."""
-    kind = Kind(False, length, gram)
+    kind = Kind(False, length, gram, **bounds)
     return without_spans(docs, repeated_spans(docs, kind, merge_finder(length)), kind, "binary")
 
 

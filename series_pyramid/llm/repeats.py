@@ -1,7 +1,10 @@
 """Exact repeats of fixed-length windows over a whole corpus: the part that op1 and op3 share.
 
 A window is ``length`` consecutive symbols (words or bytes) of one document; it
-is a repeat if it also starts earlier.  Finding them takes four steps:
+is a repeat if it also starts earlier: in a smaller document, or at an earlier
+symbol of the same one.  Rows are told apart by doc_id and a hash of the text,
+so that rows of one doc_id with different texts each keep their own marks; in
+order they are one document.  Finding repeats takes four steps:
 
 1. ``scan``: a window's anchor is its k-gram of least hash, so equal windows
    have equal anchors at equal places.  Runs of windows with one anchor form
@@ -10,12 +13,13 @@ is a repeat if it also starts earlier.  Finding them takes four steps:
    documents leaves a task once; the others go to the bucket of their anchor.
 2. ``meet``: in each bucket, zones met before as a whole are marked, and
    distinct zones that share an anchor and half of its surroundings ask for
-   their texts: they may share some windows, and not others.
+   their texts: they may share some windows, and not others.  An anchor that
+   more than ``HOT`` of them share is split by those halves.
 3. ``texts``: one join with the documents cuts those texts out.
 4. The operator's own method finds the windows that the texts of a bucket share.
 
 Zones with an anchor of their own can't repeat and stop at step 2.  All marks
-travel along as (document, start, stop) spans, so the plan is one line.
+travel along as (document, row, start, stop) spans, so the plan is one line.
 """
 
 from __future__ import annotations
@@ -32,17 +36,22 @@ from .textscan import SPACED, RangeHash, byte_symbols, mix, word_hashes, words,
 BATCH = 1 << 20
 #: Zones that a task holds before it sends them on.
 HELD = 300_000
-_ROW = "bucket int, doc_id long, start long, stop long, body binary"
-_NAMES = ["bucket", "doc_id", "start", "stop", "body"]
-_TYPES = [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary()]
-_FIELDS = (("anchor", "<u8"), ("zone", "<u8"), ("doc", "<i8"), ("first", "<i8"), ("left", "<u4"), ("right", "<u4"), ("lead", "<u2"), ("windows", "<u2"))
+#: Zones of an anchor, beyond which its texts are dealt by the anchor's surroundings.
+HOT = 4096
+#: Bytes of texts that the operator's method takes at once, unless one anchor has more.
+PART = 1 << 20
+_ROW = "bucket int, doc_id long, row long, start long, stop long, body binary"
+_NAMES = ["bucket", "doc_id", "row", "start", "stop", "body"]
+_TYPES = [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary()]
+#: Texts are of less than 2 GB, so places in them have 32 bits.
+_FIELDS = (("anchor", "<u8"), ("zone", "<u8"), ("doc", "<i8"), ("row", "<i8"), ("first", "<u4"), ("left", "<u4"), ("right", "<u4"), ("lead", "<u2"), ("windows", "<u2"))
 
 
 class Kind:
-    """Words or bytes as symbols: window length and anchor length."""
+    """Words or bytes as symbols: window length and anchor length; and what bounds the texts taken at once."""
 
-    def __init__(self, by_word: bool, length: int, gram: int):
-        self.by_word, self.length, self.gram = by_word, length, gram
+    def __init__(self, by_word: bool, length: int, gram: int, hot: int = HOT, part: int = PART):
+        self.by_word, self.length, self.gram, self.hot, self.part = by_word, length, gram, hot, part
 
     def symbols(self, data, offsets):
         """Symbol hashes, document bounds in symbols, and (for words) starts and ends in bytes."""
@@ -51,7 +60,7 @@ class Kind:
             return word_hashes(data, starts, ends), bounds, starts, ends
         return byte_symbols(data), offsets, None, None
 
-    def zones(self, data, offsets, docs):
+    def zones(self, data, offsets, docs, rows):
         """A dict of columns, a row for each zone of a block."""
         symbols, bounds, _, _ = self.symbols(data, offsets)
         ranges = RangeHash(symbols)
@@ -66,34 +75,40 @@ class Kind:
         return {
             "anchor": grams[anchor] if len(anchor) else np.zeros(0, np.uint64),
             "zone": ranges.of(first, last + self.length) ^ mix((lead * 65536 + count).astype(np.uint64)),
-            "doc": docs[doc], "first": first - low,
+            "doc": docs[doc], "row": rows[doc], "first": first - low,
             "left": (left >> np.uint64(20)).astype(np.uint32), "right": (right >> np.uint64(20)).astype(np.uint32),
             "lead": lead, "windows": count,
         }
 
 
-def _frame(bucket, doc, start, stop, body) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip((bucket, doc, start, stop, body), _TYPES, strict=True)], names=_NAMES)
+def _frame(bucket, doc, row, start, stop, body) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip((bucket, doc, row, start, stop, body), _TYPES, strict=True)], names=_NAMES)
 
 
-def _spans(doc, start, stop, n: int):
-    """Span rows, joined where they touch; ordered by document and start. Their bucket is below 0."""
+def _spans(doc, row, start, stop, n: int):
+    """Span rows, joined where they touch; ordered by row of a document and start. Their bucket is below 0."""
     if not len(doc):
         return
-    order = np.lexsort((start, doc))
-    doc, start, stop = doc[order], start[order], stop[order]
+    order = np.lexsort((start, row, doc))
+    doc, row, start, stop = doc[order], row[order], start[order], stop[order]
     new = np.ones(len(doc), bool)
-    new[1:] = (doc[1:] != doc[:-1]) | (start[1:] > stop[:-1])
+    new[1:] = (doc[1:] != doc[:-1]) | (row[1:] != row[:-1]) | (start[1:] > stop[:-1])
     at = np.flatnonzero(new)
     stop = np.maximum.reduceat(stop, at)
     for i in range(0, len(at), 50_000):
         own = at[i : i + 50_000]
-        yield _frame(-1 - (mix(doc[own].astype(np.uint64)) % np.uint64(n)).astype(np.int32), doc[own], start[own], stop[i : i + 50_000], [None] * len(own))
+        yield _frame(-1 - (mix(doc[own].astype(np.uint64)) % np.uint64(n)).astype(np.int32), doc[own], row[own], start[own], stop[i : i + 50_000], [None] * len(own))
+
+
+def _covered(z: dict, which, length: int):
+    """Document, row, start and stop of the symbols of some zones."""
+    start = z["first"][which].astype(np.int64)
+    return z["doc"][which], z["row"][which], start, start + z["windows"][which].astype(np.int64) + length - 1
 
 
 def _earlier_whole(z: dict):
     """Sort zones by (anchor, zone, place); which are the first of their content, and which repeat it elsewhere."""
-    order = np.lexsort((z["first"], z["doc"], z["zone"], z["anchor"]))
+    order = np.lexsort((z["row"], z["first"], z["doc"], z["zone"], z["anchor"]))
     z = {k: v[order] for k, v in z.items()}
     same = np.zeros(len(order), bool)
     same[1:] = (z["anchor"][1:] == z["anchor"][:-1]) & (z["zone"][1:] == z["zone"][:-1])
@@ -101,7 +116,10 @@ def _earlier_whole(z: dict):
     lead = np.repeat(head, np.diff(np.append(head, len(order))))
     twin = (z["doc"] == z["doc"][lead]) & (z["first"] == z["first"][lead])  # the same place: a repeated row
     repeat = same & ~twin
-    return z, head, repeat
+    # Another row of the document with the same zone at the same place has marks of its own to find.
+    other = same & twin & (z["row"] != z["row"][lead])
+    other[1:] &= (z["row"][1:] != z["row"][:-1]) | (z["first"][1:] != z["first"][:-1])
+    return z, np.flatnonzero(~same | other), repeat
 
 
 def _pack(z: dict, at) -> bytes:
@@ -126,8 +144,7 @@ def scan(docs: DataFrame, kind: Kind, n: int) -> DataFrame:
         def send():
             z = {k: np.concatenate([h[k] for h in held]) for k in held[0]}
             z, head, repeat = _earlier_whole(z)
-            start = z["first"][repeat]
-            yield from _spans(z["doc"][repeat], start, start + z["windows"][repeat].astype(np.int64) + kind.length - 1, n)
+            yield from _spans(*_covered(z, repeat, kind.length), n)
             bucket = (z["anchor"][head] % np.uint64(n)).astype(np.int32)
             order = np.argsort(bucket, kind="stable")
             head, bucket = head[order], bucket[order]
@@ -135,11 +152,11 @@ def scan(docs: DataFrame, kind: Kind, n: int) -> DataFrame:
             stops = np.append(cut[1:], len(bucket))
             for i in range(0, len(cut), 256):
                 part = range(i, min(i + 256, len(cut)))
-                yield _frame([int(bucket[cut[j]]) for j in part], [None] * len(part), [None] * len(part), [None] * len(part), [_pack(z, head[cut[j] : stops[j]]) for j in part])
+                yield _frame([int(bucket[cut[j]]) for j in part], *[[None] * len(part)] * 4, [_pack(z, head[cut[j] : stops[j]]) for j in part])
 
         for block in sized_batches(batches, "text", BATCH):
             data, offsets = utf8_block(block["text"])
-            z = kind.zones(data, offsets, column(block, "doc_id", pa.int64()).to_numpy())
+            z = kind.zones(data, offsets, column(block, "doc_id").to_numpy(), column(block, "row").to_numpy())
             held.append(z)
             size += len(z["doc"])
             if size >= HELD:
@@ -187,42 +204,48 @@ def streamed(step):
 
 def meet(zoned: DataFrame, kind: Kind, n: int) -> DataFrame:
     def step(bucket, rows):
-        z = _unpack([x for r in rows for x in r.column(4).to_pylist()])
+        z = _unpack([x for r in rows for x in r.column(5).to_pylist()])
         _, inverse, counts = np.unique(z["anchor"], return_inverse=True, return_counts=True)
         some = counts[inverse] > 1
         z, head, repeat = _earlier_whole({k: v[some] for k, v in z.items()})
-        start = z["first"]
-        stop = start + z["windows"].astype(np.int64) + kind.length - 1
-        yield from _spans(z["doc"][repeat], start[repeat], stop[repeat], n)
-        wanted = np.zeros(len(head), bool)
+        yield from _spans(*_covered(z, repeat, kind.length), n)
+        anchor = z["anchor"][head]
+        asked = []
         for side in ("left", "right"):
-            key = mix(z["anchor"][head] ^ mix(z[side][head].astype(np.uint64)))
+            key = mix(anchor ^ mix(z[side][head].astype(np.uint64)))
             _, inverse, counts = np.unique(key, return_inverse=True, return_counts=True)
-            wanted |= (counts[inverse] > 1) & (z[side][head] != 0)
-        at = head[wanted]
-        for i in range(0, len(at), 50_000):
-            own = at[i : i + 50_000]
-            yield _frame([bucket] * len(own), z["doc"][own], start[own], stop[own], [a.tobytes() for a in z["anchor"][own].astype("<u8")])
+            asked.append((key, (counts[inverse] > 1) & (z[side][head] != 0)))
+        wanted = asked[0][1] | asked[1][1]
+        _, inverse = np.unique(anchor, return_inverse=True)
+        hot = np.bincount(inverse[wanted], minlength=len(head))[inverse] > kind.hot if len(head) else wanted
+        for key, which in ((anchor, wanted & ~hot), *((k, w & hot) for k, w in asked)):
+            at = np.flatnonzero(which)
+            for i in range(0, len(at), 50_000):
+                own = at[i : i + 50_000]
+                # Split anchors leave for buckets of their own.
+                to = np.where(hot[own], (key[own] % np.uint64(n)).astype(np.int64), bucket)
+                doc, row, start, stop = _covered(z, head[own], kind.length)
+                yield _frame(to, doc, row, start, stop, [a.tobytes() for a in key[own].astype("<u8")])
 
     return zoned.repartition(n, "bucket").sortWithinPartitions("bucket").mapInArrow(streamed(step), _ROW)
 
 
 def texts(met: DataFrame, docs: DataFrame, kind: Kind, n: int) -> DataFrame:
     """Texts of the zones that ask for them, and one row of all spans so far for each document."""
-    asked = met.groupBy("doc_id").agg(F.collect_list(F.struct("bucket", "start", "stop", "body")).alias("rows"))
-    joined = docs.join(asked.hint("shuffle_hash"), "doc_id")
+    asked = met.groupBy("doc_id", "row").agg(F.collect_list(F.struct("bucket", "start", "stop", "body")).alias("rows"))
+    joined = docs.join(asked.hint("shuffle_hash"), ["doc_id", "row"])
 
     def run(batches):
         for block in sized_batches(batches, "text", BATCH):
             data, offsets = utf8_block(block["text"])
             _, bounds, starts, ends = kind.symbols(data, offsets)
-            docs = column(block, "doc_id", pa.int64()).to_numpy()
+            docs, keys = column(block, "doc_id").to_numpy(), column(block, "row").to_numpy()
             rows = column(block, "rows")
             flat = rows.flatten()
             of = np.repeat(np.arange(len(docs)), pc.list_value_length(rows).to_numpy())
             bucket, start, stop = (flat.field(i).to_numpy() for i in range(3))
             done = bucket < 0
-            yield from _spans(docs[of[done]], start[done], stop[done], n)
+            yield from _spans(docs[of[done]], keys[of[done]], start[done], stop[done], n)
             at = np.flatnonzero(~done)
             if not len(at):
                 continue
@@ -234,7 +257,7 @@ def texts(met: DataFrame, docs: DataFrame, kind: Kind, n: int) -> DataFrame:
             body = [k + raw[x:y] for k, x, y in zip(anchors, a, b, strict=True)]
             for i in range(0, len(at), 20_000):
                 own = slice(i, i + 20_000)
-                yield _frame(bucket[at][own], docs[of[at]][own], start[at][own], stop[at][own], body[own])
+                yield _frame(bucket[at][own], docs[of[at]][own], keys[of[at]][own], start[at][own], stop[at][own], body[own])
 
     return joined.mapInArrow(run, _ROW)
 
@@ -242,60 +265,65 @@ def texts(met: DataFrame, docs: DataFrame, kind: Kind, n: int) -> DataFrame:
 def shared_windows(sent: DataFrame, kind: Kind, n: int, find) -> DataFrame:
     """Apply ``find`` to the texts of each bucket.
 
-    ``find(parts)`` gets the texts of zones in order of place, and returns arrays
-    (part, first symbol) of the windows that an earlier part has too.
+    ``find(parts)`` gets the texts of zones, and returns arrays (part, first symbol,
+    number of the content) of all windows that several parts have.
     """
 
     def step(bucket, rows):
         whole = pa.Table.from_batches(rows)
-        doc, start = column(whole, "doc_id").to_numpy(), column(whole, "start").to_numpy()
+        doc, row, start = (column(whole, c).to_numpy() for c in ("doc_id", "row", "start"))
         body = column(whole, "body").to_pylist()
-        anchor = np.array([int.from_bytes(x[:8], "little") for x in body], np.uint64)
-        order = np.lexsort((start, doc))
-        # Sub-buckets of whole anchors, each of bounded size unless one anchor has more.
-        order = order[np.argsort(anchor[order], kind="stable")]
+        key = np.array([int.from_bytes(x[:8], "little") for x in body], np.uint64)
+        # Sub-buckets of whole keys, each of bounded size unless one key has more.
+        order = np.lexsort((row, start, doc, key))
         # A repeated row of a document has sent the same place again.
         twin = np.zeros(len(order), bool)
-        twin[1:] = (doc[order][1:] == doc[order][:-1]) & (start[order][1:] == start[order][:-1]) & (anchor[order][1:] == anchor[order][:-1])
+        twin[1:] = np.logical_and.reduce([x[order][1:] == x[order][:-1] for x in (doc, row, start, key)])
         order = order[~twin]
         sizes = np.cumsum([len(body[i]) for i in order])
-        new = np.append(True, anchor[order][1:] != anchor[order][:-1])
+        new = np.append(True, key[order][1:] != key[order][:-1])
         lead = np.flatnonzero(new)
-        group = (sizes[lead] - len(body[order[0]])) // PART
+        group = (sizes[lead] - len(body[order[0]])) // kind.part
         cut = lead[np.append(True, group[1:] != group[:-1])]
         for a, b in zip(cut, np.append(cut[1:], len(order)), strict=True):
             own = order[a:b]
-            own = own[np.lexsort((start[own], doc[own]))]
-            part, at = find([body[i][8:] for i in own])
-            if len(part):
-                first = start[own][part] + at
-                yield from _spans(doc[own][part], first, first + kind.length, n)
+            part, at, content = find([body[i][8:] for i in own])
+            if not len(part):
+                continue
+            part = own[part]
+            first = start[part] + at
+            by = np.lexsort((first, doc[part], content))
+            part, first, content = part[by], first[by], content[by]
+            head = np.flatnonzero(np.append(True, content[1:] != content[:-1]))
+            lead = np.repeat(head, np.diff(np.append(head, len(by))))
+            later = (doc[part] != doc[part][lead]) | (first != first[lead])
+            part, first = part[later], first[later]
+            yield from _spans(doc[part], row[part], first, first + kind.length, n)
 
     return sent.repartition(n, "bucket").sortWithinPartitions("bucket").mapInArrow(streamed(step), _ROW)
 
 
-PART = 1 << 20
 #: Stands for a null doc_id: such rows count as one document, the first.
 NO_ID = -(1 << 63)
 
 
 def keyed(docs: DataFrame) -> DataFrame:
-    """doc_id (never null) and text. Both joins with the documents get this same plan, so one exchange serves both."""
-    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("doc_id"), "text")
+    """doc_id (never null), row and text. Both joins with the documents get this same plan, so one exchange serves both."""
+    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("doc_id"), F.xxhash64("text").alias("row"), "text")
 
 
 def repeated_spans(docs: DataFrame, kind: Kind, find) -> DataFrame:
-    """(doc_id, spans): symbols covered by windows that also start earlier, joined and in order."""
+    """(doc_id, row, spans): symbols covered by windows that also start earlier, joined and in order."""
     n = buckets(docs.sparkSession)
     bound_batches(docs.sparkSession)
     own = keyed(docs)
     found = shared_windows(texts(meet(scan(own, kind, n), kind, n), own, kind, n), kind, n, find)
-    return found.groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias("spans"))
+    return found.groupBy("doc_id", "row").agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias("spans"))
 
 
 def without_spans(docs: DataFrame, spans: DataFrame, kind: Kind, text_type: str) -> DataFrame:
     """doc_id, n_symbols, n_removed, n_spans, kept: every document without its repeated symbols."""
-    joined = keyed(docs).join(spans.hint("shuffle_hash"), "doc_id", "left")
+    joined = keyed(docs).join(spans.hint("shuffle_hash"), ["doc_id", "row"], "left")
     as_text = text_type == "string"
 
     def run(batches):
