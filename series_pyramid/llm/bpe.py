@@ -3,12 +3,16 @@
 The pre-tokeniser's rules (contractions, letters, numbers, other signs, each with
 one space before it, white space) are applied to all characters of a block at
 once; each distinct piece is encoded once per worker and block ids are put
-together by gathers.  Equal to encoding each text by itself.
+together by gathers.  Added tokens, such as an end of text, part a text and have
+their own ids wherever their string stands in it.  Equal to encoding each text
+by itself with the tokenizer's file.
 """
 
 from __future__ import annotations
 
 import base64
+import json
+import re
 import unicodedata
 
 import numpy as np
@@ -18,7 +22,7 @@ from .textscan import RangeHash, byte_symbols
 #: The code points with the White_Space property.
 WHITE = (*range(0x09, 0x0E), 0x20, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000)
 _SPACE, _LETTER, _NUMBER, _OTHER = 0, 1, 2, 3
-CACHE = 1 << 20  # distinct pieces that a worker keeps
+CACHE = 1 << 18  # distinct pieces that a worker keeps
 
 
 def default_path(name: str) -> str:
@@ -70,7 +74,8 @@ def piece_starts(points: np.ndarray, kind: np.ndarray, firsts: np.ndarray) -> np
 class BlockEncoder:
     """Ids of many texts at once."""
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, file: str):
+        """``path``: ranks of the vocabulary; ``file``: the tokenizer's file, for its added tokens."""
         import tiktoken
 
         from series_pyramid._tokenizer_assets import PATTERN
@@ -83,6 +88,11 @@ class BlockEncoder:
             self.sizes[rank] = len(token)
         self.kinds = _classes()
         self.newline = ranks[b"\n"]
+        with open(file, encoding="utf-8") as f:
+            added = json.load(f).get("added_tokens", [])
+        assert not any(t.get(k) for t in added for k in ("single_word", "lstrip", "rstrip", "normalized")), "added tokens that take more than their string"
+        self.added = {t["content"].encode(): t["id"] for t in added}
+        self.literals = re.compile(b"|".join(re.escape(x) for x in sorted(self.added, key=len, reverse=True)) or b"(?!)")
         self._clear()
 
     def _clear(self):
@@ -96,6 +106,9 @@ class BlockEncoder:
         white = b" \n\t\r\x0b\x0c"
         spaced, bare, rest = [], [], []
         for i, p in enumerate(pieces):
+            if p in self.added:
+                found[i] = np.array([self.added[p]], np.uint32)
+                continue
             # Beyond ASCII a piece may start with other white space: such go one by one.
             first = p[1:2] if p[:1] == b" " else p[:1]
             if not first or first in white or first >= b"\x80" and p.decode().lstrip(" ")[:1].isspace() or first == b"'":
@@ -121,6 +134,19 @@ class BlockEncoder:
         self.ids = pool[_ragged(place[order], sizes[order])]
         self.at = np.append(0, np.cumsum(sizes[order]))
 
+    def _literals(self, raw: bytes, offsets: np.ndarray) -> np.ndarray:
+        """Starts and ends of the strings of added tokens that lie within a text."""
+        if not any(x in raw for x in self.added):
+            return np.zeros((0, 2), np.int64)
+        found, at = [], 0
+        while match := self.literals.search(raw, at):
+            a, b = match.span()
+            whole = offsets[np.searchsorted(offsets, a, "right")] >= b
+            if whole:
+                found.append((a, b))
+            at = b if whole else a + 1
+        return np.array(found, np.int64).reshape(-1, 2)
+
     def encode(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ids of a block of UTF-8 texts, and the n+1 offsets of each text's ids."""
         if not len(data):
@@ -130,7 +156,14 @@ class BlockEncoder:
         lead = np.flatnonzero((data & 0xC0) != 0x80)  # byte of each character
         firsts = np.zeros(len(points), bool)
         firsts[np.searchsorted(lead, offsets[:-1][offsets[:-1] < len(data)])] = True
+        literals = self._literals(raw, offsets)
+        if len(literals):
+            cuts = literals.ravel()
+            firsts[np.searchsorted(lead, cuts[cuts < len(data)])] = True
         starts = lead[piece_starts(points, self.kinds[points], firsts)]
+        if len(literals):
+            # Nothing starts inside the string of an added token.
+            starts = starts[np.searchsorted(literals[:, 0], starts, "left") == np.searchsorted(literals[:, 1], starts, "right")]
         ends = np.append(starts[1:], len(data))
         hashes = RangeHash(byte_symbols(data)).of(starts, ends)
         keys, inverse_first, inverse = np.unique(hashes, return_index=True, return_inverse=True)

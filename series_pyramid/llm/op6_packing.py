@@ -11,7 +11,7 @@ tasks, so that no length is sorted or gathered in one task.
 
 Edge cases: null or empty text is the end token alone; repeated rows give
 pieces each; an empty table gives no pieces; other columns are ignored.
-Strings of special tokens in a text are ordinary text.
+Strings of added tokens in a text have those tokens' ids, as the tokenizer's file says.
 """
 
 from __future__ import annotations
@@ -33,7 +33,7 @@ _encoders: dict[str, BlockEncoder] = {}
 
 def encoder(path: str) -> BlockEncoder:
     if path not in _encoders:
-        _encoders[path] = BlockEncoder(path)
+        _encoders[path] = BlockEncoder(path, path.rsplit(".", 1)[0] + ".json")
     return _encoders[path]
 
 
