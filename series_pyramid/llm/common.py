@@ -9,6 +9,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -16,12 +17,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Keep the shared folder of ``spark.checkpoint.dir``; make one only where none is set."""
+    """Keep the shared folder of ``spark.checkpoint.dir``; where none is set, only a local master gets one."""
     context = spark.sparkContext
-    if context.getConf().get("spark.checkpoint.dir"):
+    if context.getConf().get("spark.checkpoint.dir") or context._jsc.sc().getCheckpointDir().isDefined():
         return
-    if context._jsc.sc().getCheckpointDir().isEmpty():
-        context.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoint-"))
+    if not context.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    context.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoint-"))
 
 
 def bound_batches(spark: SparkSession) -> None:
@@ -75,10 +77,32 @@ def sized_batches(batches, column: str, limit: int):
         yield pa.Table.from_batches(held)
 
 
+#: Stands for a null doc_id: such rows count as one document, the first.
+NO_ID = -(1 << 63)
+
+
+def row_keys(docs: DataFrame, *more: str) -> DataFrame:
+    """doc_id (never null), row (a hash of the text), text and more columns: rows of one doc_id with other texts are told apart."""
+    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("doc_id"), F.xxhash64("text").alias("row"), "text", *more)
+
+
+def real_id(doc_id="doc_id"):
+    """The doc_id that ``row_keys`` took: null again where it was."""
+    return F.when(F.col(doc_id) != NO_ID, F.col(doc_id))
+
+
+def positional(docs: DataFrame, prefix: str = "c") -> DataFrame:
+    """The columns under names by place, so that an operator's own names clash with none."""
+    return docs.toDF(*(f"{prefix}{i}" for i in range(len(docs.columns))))
+
+
 def materialise(df: DataFrame) -> DataFrame:
-    """Cut the lineage: write to the shared checkpoint folder as Parquet and read it back."""
+    """Cut the lineage: write to the shared checkpoint folder as Parquet and read it back. The driver's JVM deletes it when it ends."""
     spark = df.sparkSession
     ensure_checkpoint_dir(spark)
     path = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/{uuid.uuid4().hex}"
     df.write.parquet(path)
+    jvm = spark.sparkContext._jvm
+    where = jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(where)
     return spark.read.schema(df.schema).parquet(path)

@@ -30,7 +30,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bound_batches, buckets, column, sized_batches, utf8_block
+from .common import bound_batches, buckets, column, real_id, row_keys, sized_batches, utf8_block
 from .textscan import SPACED, RangeHash, byte_symbols, mix, word_hashes, words, zones
 
 BATCH = 1 << 20
@@ -303,27 +303,21 @@ def shared_windows(sent: DataFrame, kind: Kind, n: int, find) -> DataFrame:
     return sent.repartition(n, "bucket").sortWithinPartitions("bucket").mapInArrow(streamed(step), _ROW)
 
 
-#: Stands for a null doc_id: such rows count as one document, the first.
-NO_ID = -(1 << 63)
-
-
-def keyed(docs: DataFrame) -> DataFrame:
-    """doc_id (never null), row and text. Both joins with the documents get this same plan, so one exchange serves both."""
-    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("doc_id"), F.xxhash64("text").alias("row"), "text")
-
-
 def repeated_spans(docs: DataFrame, kind: Kind, find) -> DataFrame:
-    """(doc_id, row, spans): symbols covered by windows that also start earlier, joined and in order."""
+    """(doc_id, row, spans): symbols covered by windows that also start earlier, joined and in order.
+
+    Both joins with the documents get the same plan of them, so that one exchange serves both.
+    """
     n = buckets(docs.sparkSession)
     bound_batches(docs.sparkSession)
-    own = keyed(docs)
+    own = row_keys(docs)
     found = shared_windows(texts(meet(scan(own, kind, n), kind, n), own, kind, n), kind, n, find)
     return found.groupBy("doc_id", "row").agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias("spans"))
 
 
 def without_spans(docs: DataFrame, spans: DataFrame, kind: Kind, text_type: str) -> DataFrame:
     """doc_id, n_symbols, n_removed, n_spans, kept: every document without its repeated symbols."""
-    joined = keyed(docs).join(spans.hint("shuffle_hash"), ["doc_id", "row"], "left")
+    joined = row_keys(docs).join(spans.hint("shuffle_hash"), ["doc_id", "row"], "left")
     as_text = text_type == "string"
 
     def run(batches):
@@ -363,4 +357,4 @@ def without_spans(docs: DataFrame, spans: DataFrame, kind: Kind, text_type: str)
             yield pa.RecordBatch.from_arrays([column(block, "doc_id", pa.int64()), pa.array(np.diff(bounds)), pa.array(np.diff(total[bounds])), pa.array(np.diff(runs[bounds])), body], names=["doc_id", "n_symbols", "n_removed", "n_spans", "kept"])
 
     done = joined.mapInArrow(run, f"doc_id long, n_symbols long, n_removed long, n_spans long, kept {text_type}")
-    return done.withColumn("doc_id", F.when(F.col("doc_id") != NO_ID, F.col("doc_id")))
+    return done.withColumn("doc_id", real_id())

@@ -142,9 +142,10 @@ def test_block_encoder_equals_reference():
     from series_pyramid.llm.common import utf8_block
 
     r = random.Random(1)
-    bits = [" ", "  ", "\n", "\t", "'s", "'", "'re", "'ll", "ab", "é", "中", "9", "12", "!", "?!", " ", "　", "'T", "don't", "x's", "²", "\r\n", "_", "😀", "́", "'veda", " 's"]
+    bits = [" ", "  ", "\n", "\t", "'s", "'", "'re", "'ll", "ab", "é", "中", "9", "12", "!", "?!", " ", "　", "'T", "don't", "x's", "²", "\r\n", "_", "😀", "́", "'veda", " 's", "<|endoftext|>", "<|endoftext|>", "<|endof", "text|>"]
     texts = ["".join(r.choice(bits) for _ in range(r.randint(0, 14))) for _ in range(3000)]
-    ids, at = BlockEncoder(path("byte_bpe_50k.tiktoken")).encode(*utf8_block(pa.array(texts)))
+    texts += ["<|endoftext|>", "a <|endoftext|> b", "<|endoftext|><|endoftext|>", "end <|endof", "text|> start", "x  <|endoftext|>  's"]
+    ids, at = BlockEncoder(path("byte_bpe_50k.tiktoken"), path("byte_bpe_50k.json")).encode(*utf8_block(pa.array(texts)))
     reference = Tokenizer.from_file(path("byte_bpe_50k.json"))
     assert [ids[a:b].tolist() for a, b in zip(at, at[1:], strict=False)] == [reference.encode(t, add_special_tokens=False).ids for t in texts]
 
@@ -195,12 +196,27 @@ def test_op8(spark, sf, docs):
     check(rows(spark, "op8_decontaminate", sf), want)
 
 
-def test_op8_blocks(spark, sf):
-    from series_pyramid.llm.op8_decontaminate import contamination
+def test_op8_full_filter(spark, sf, monkeypatch):
+    """A filter that lets everything through changes nothing; neither do many rows of an item."""
+    from series_pyramid.llm import op8_decontaminate as _  # noqa: F401
+    import sys
 
+    module = sys.modules["series_pyramid.llm.op8_decontaminate"]
     d, b = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "benchmark"))
-    form = lambda df: sorted((r["doc_id"], r["n_words"], sorted(map(tuple, r["spans"])), sorted(r["items"])) for r in df.dropDuplicates(["doc_id"]).collect())
-    assert form(contamination(d, b)) == form(contamination(d, b, block_words=20))
+    form = lambda df: sorted((r["doc_id"], r["n_words"], sorted(map(tuple, r["spans"])), sorted(r["items"])) for r in df.collect())
+    want = form(module.contamination(d, b))
+    monkeypatch.setattr(module, "MOST_BITS", 64)
+    assert form(module.contamination(d, b.unionByName(b))) == want
+
+
+def test_op8_repeated_ids(spark):
+    from series_pyramid.llm.op8_decontaminate import contamination
+
+    passage = " ".join(f"w{i}" for i in range(14))
+    docs = spark.createDataFrame([(1, passage), (1, passage), (1, "other words"), (None, passage), (None, "clean"), (None, "clean")], "doc_id long, text string")
+    items = spark.createDataFrame([(5, passage), (5, passage), (6, "absent")], "item_id long, text string")
+    got = sorted(((r["doc_id"], r["n_words"], len(r["spans"]), r["items"]) for r in contamination(docs, items).collect()), key=repr)
+    assert got == sorted([(1, 14, 1, ["5"]), (1, 14, 1, ["5"]), (1, 2, 0, []), (None, 14, 1, ["5"]), (None, 1, 0, []), (None, 1, 0, [])], key=repr)
 
 
 def test_op9(spark, sf, docs):
