@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import column, sized_batches, table, utf8_block
+from .common import bound_batches, column, positional, sized_batches, table, utf8_block
 
 DIMENSIONS, CLUSTERS, SAMPLE, ROUNDS = 2048, 4, 400, 12
 #: A text is rejected when its cosine, over the one to expect, is under this quantile of its language; points of the curve.
@@ -152,15 +152,23 @@ def fit(rows: DataFrame, dimensions: int = DIMENSIONS, clusters: int = CLUSTERS,
     sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
     if not sizes:
         return Model([], np.zeros((0, dimensions)), np.zeros(0, int), idf, np.zeros(0), (np.zeros(1), np.zeros(1)))
-    # A little more than the sample by a threshold on the hash, then the least hashes of each language.
+    # A little more than the sample by a threshold on the hash, then the least hashes of each language; they come as vectors, whose size is fixed.
     part = F.create_map(*[x for lang, many in sizes.items() for x in (F.lit(lang), F.lit(min(1.0, (sample + 4 * sample**0.5) / many)))])
+
+    def weigh(batches):
+        for whole in sized_batches(batches, "text", BATCH):
+            for at in range(0, len(whole), ROWS):
+                block = whole.slice(at, ROWS)
+                x = vectors(*utf8_block(block["text"]), idf).astype("<f8")
+                yield pa.RecordBatch.from_arrays([*(column(block, c) for c in ("lang", "h", "id")), pa.array([v.tobytes() for v in x], pa.binary())], names=["lang", "h", "id", "x"])
+
+    chosen = rows.withColumn("h", spread).where(F.col("h") < part[F.col("lang")] * float(1 << 30))
     picked: dict[str, list] = {}
-    for r in rows.withColumn("h", spread).where(F.col("h") < part[F.col("lang")] * float(1 << 30)).toLocalIterator():
-        picked.setdefault(r["lang"], []).append((r["h"], str(r["doc_id"]), r["text"]))
+    for r in chosen.select("lang", "h", F.col("doc_id").cast("string").alias("id"), "text").mapInArrow(weigh, "lang string, h long, id string, x binary").toLocalIterator():
+        picked.setdefault(r["lang"], []).append((r["h"], r["id"] or "", bytes(r["x"])))
     languages, centres, of, apart = sorted(picked), [], [], []
     for i, lang in enumerate(languages):
-        texts = [t for _, _, t in sorted(picked[lang])[:sample]]
-        x = np.concatenate([vectors(*utf8_block(pa.array(texts[j : j + ROWS], pa.string())), idf) for j in range(0, len(texts), ROWS)])
+        x = np.stack([np.frombuffer(v, "<f8") for _, _, v in sorted(picked[lang])[:sample]])
         c = _centroids(x, clusters, rounds)
         centres.append(c)
         of += [i] * len(c)
@@ -172,26 +180,39 @@ def fit(rows: DataFrame, dimensions: int = DIMENSIONS, clusters: int = CLUSTERS,
     return model
 
 
-def identify(docs: DataFrame, model: Model) -> DataFrame:
-    """All rows with lang_pred, score and rejected added."""
+def _judged(docs: DataFrame, model: Model) -> DataFrame:
+    """The rows with columns by place (``positional``), then lang_pred, score and rejected."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
+    bound_batches(docs.sparkSession)
+    base = positional(docs)
+    own, text = base.columns, f"c{docs.columns.index('text')}"
     added = ["lang_pred", "score", "rejected"]
-    own = [c for c in docs.columns if c not in (*added, "has_letter")]
-    base = docs.select(*own).withColumn("has_letter", F.coalesce(F.col("text").rlike(r"\p{L}"), F.lit(False)))
-    schema = ", ".join(f"`{c}` {base.schema[c].dataType.simpleString()}" for c in own) + ", lang_pred string, score double, rejected boolean"
+    schema = ", ".join(f"{c} {base.schema[c].dataType.simpleString()}" for c in own) + ", lang_pred string, score double, rejected boolean"
 
     def run(batches):
         model = shared.value
         names = np.array([*model.languages, UNKNOWN], object)
-        for whole in sized_batches(batches, "text", BATCH):
+        for whole in sized_batches(batches, text, BATCH):
             for at in range(0, len(whole), ROWS):
                 block = whole.slice(at, ROWS)
-                which, score, rejected = model.predict(*utf8_block(block["text"]))
+                which, score, rejected = model.predict(*utf8_block(block[text]))
                 letters = column(block, "has_letter").to_numpy(zero_copy_only=False)
                 which, score, rejected = np.where(letters, which, -1), np.where(letters, score, 0.0), np.where(letters, rejected, True)
                 yield pa.RecordBatch.from_arrays([*(column(block, c) for c in own), pa.array(names[which].tolist(), pa.string()), pa.array(np.round(score, 6)), pa.array(rejected)], names=[*own, *added])
 
-    return base.mapInArrow(run, schema)
+    return base.withColumn("has_letter", F.coalesce(F.col(text).rlike(r"\p{L}"), F.lit(False))).mapInArrow(run, schema)
+
+
+def identify(docs: DataFrame, model: Model) -> DataFrame:
+    """All rows with lang_pred, score and rejected added (in place of columns of these names)."""
+    added = ("lang_pred", "score", "rejected")
+    own = [F.col(f"c{i}").alias(c) for i, c in enumerate(docs.columns) if c not in added]
+    return _judged(docs, model).select(*own, *added)
+
+
+def known(docs: DataFrame, model: Model) -> DataFrame:
+    """The rows that are not rejected, with their own columns."""
+    return _judged(docs, model).where("NOT rejected").select(*(F.col(f"c{i}").alias(c) for i, c in enumerate(docs.columns)))
 
 
 def held_out():

@@ -9,8 +9,10 @@ share is at most a row for each task), and only windows that occur twice or more
 are joined back to their places; that join splits hot keys (adaptive skew join).
 
 Edge cases: null or empty text stays as it is, as do documents of fewer than
-three lines; repeated rows of one doc_id are the same document (their windows
-are not earlier than each other); other columns pass through untouched.
+three lines; windows of three empty lines are no passages and stay; repeated rows
+of one doc_id are the same document (their windows are not earlier than each
+other), rows of it with other texts are cleaned each by its own; a null doc_id
+comes before all others; other columns pass through untouched.
 """
 
 from __future__ import annotations
@@ -18,19 +20,19 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import positional, row_keys, table
 
 WINDOW = 3
 
 
 def _windows(docs: DataFrame, window: int) -> DataFrame:
-    """(doc_id, i, key): windows that hold a word, by first line from 0."""
+    """(doc_id, row, i, key): windows with a line that is not empty, by first line from 0."""
     hashes = F.transform(F.split("text", "\n", -1), lambda line: F.xxhash64(line))
     # The hash of a window is that of its lines' hashes; windows of blank lines only are left alone.
     blank = F.xxhash64(F.lit(""))
     keys = F.transform(F.slice("h", 1, F.greatest(F.size("h") - (window - 1), F.lit(0))), lambda x, i: F.when(_all_blank(F.col("h"), i, window, blank), F.lit(None)).otherwise(F.xxhash64(*[F.get(F.col("h"), i + j) for j in range(window)])))
-    own = docs.where("text IS NOT NULL").select("doc_id", hashes.alias("h"))
-    return own.select("doc_id", F.posexplode(keys).alias("i", "key")).where("key IS NOT NULL")
+    own = docs.where("text IS NOT NULL").select("doc_id", "row", hashes.alias("h"))
+    return own.select("doc_id", "row", F.posexplode(keys).alias("i", "key")).where("key IS NOT NULL")
 
 
 def _all_blank(h, i, window, blank):
@@ -41,37 +43,41 @@ def _all_blank(h, i, window, blank):
 
 
 def repeated_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
-    """(doc_id, starts): first lines of the windows that also start earlier."""
+    """(doc_id, row, starts): first lines of the windows that also start earlier, of documents as ``row_keys`` gives them."""
     places = _windows(docs, window)
     first = places.groupBy("key").agg(F.min(F.struct("doc_id", "i")).alias("first"), F.max(F.struct("doc_id", "i")).alias("last")).where("first < last").select("key", "first")
     later = places.join(first, "key").where(F.struct("doc_id", "i") > F.col("first"))
-    return later.groupBy("doc_id").agg(F.array_sort(F.collect_set("i")).alias("starts"))
+    return later.groupBy("doc_id", "row").agg(F.array_sort(F.collect_set("i")).alias("starts"))
+
+
+def _cleaned(docs: DataFrame, window: int) -> tuple[DataFrame, dict]:
+    """The rows with columns by place (``positional``) and the texts, numbers of lines and of removed lines as columns of their own."""
+    named = positional(docs)
+    place = {c: f"c{i}" for i, c in enumerate(docs.columns)}
+    base = row_keys(named.withColumn("doc_id", F.col(place["doc_id"])).withColumn("text", F.col(place["text"])), *named.columns)
+    # What lies between the end of a covered window and the start of the next one; as an argument of a lambda, an array is made once.
+    between = lambda lines, places: F.flatten(F.transform(places, lambda p: F.slice(lines, p["stop"] + 1, F.greatest(p["next"] - p["stop"], F.lit(0)))))
+    places = F.arrays_zip(F.concat(F.array(F.lit(0)), F.transform("starts", lambda i: i + window)).alias("stop"), F.concat("starts", F.array(F.size(F.split("text", "\n", -1)))).alias("next"))
+    kept = F.transform(F.array(F.split("text", "\n", -1)), lambda lines: between(lines, places))[0]
+    joined = base.join(repeated_lines(base, window), ["doc_id", "row"], "left")
+    found = joined.withColumn("n", F.size(F.split("text", "\n", -1))).withColumn("kept", F.when(F.col("starts").isNotNull(), kept))
+    text = F.when(F.col("kept").isNull(), F.col("text")).otherwise(F.array_join("kept", "\n"))
+    n_lines = F.greatest(F.coalesce("n", F.lit(0)), F.lit(0)).cast("long")
+    removed = F.when(F.col("kept").isNull(), F.lit(0)).otherwise(F.col("n") - F.size("kept")).cast("long")
+    return found, {c: (text if c == "text" else F.col(p)).alias(c) for c, p in place.items()} | {" n_lines": n_lines, " n_removed": removed}
+
+
+def clean_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
+    """All rows and their columns; text without its repeated lines."""
+    found, out = _cleaned(docs, window)
+    return found.select(*(out[c] for c in docs.columns))
 
 
 def dedup_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
-    """All rows; text without its repeated lines, and n_lines and n_removed."""
-    own = [c for c in docs.columns if c not in ("n_lines", "n_removed", "starts")]
-    found = repeated_lines(docs, window)
-    lines = F.split("text", "\n", -1)
-    # Walk the starts in order and keep what lies between the covered runs.
-    state = F.struct(F.lit(0).alias("stop"), F.lit(0).alias("removed"), F.slice(lines, 1, 0).alias("kept"))
-    walk = F.aggregate(
-        "starts", state,
-        lambda s, i: F.struct(
-            (i + window).alias("stop"),
-            (s["removed"] + i + window - F.greatest(i, s["stop"])).alias("removed"),
-            F.when(i > s["stop"], F.concat(s["kept"], F.slice("lines", s["stop"] + 1, i - s["stop"]))).otherwise(s["kept"]).alias("kept"),
-        ),
-        lambda s: F.struct(s["removed"].alias("removed"), F.concat(s["kept"], F.slice("lines", s["stop"] + 1, F.size("lines"))).alias("kept")),
-    )
-    joined = docs.join(found, "doc_id", "left").withColumn("lines", lines)
-    walked = joined.withColumn("walked", F.when(F.col("starts").isNotNull(), walk))
-    text = F.when(F.col("starts").isNull(), F.col("text")).otherwise(F.array_join(F.col("walked")["kept"], "\n"))
-    return walked.select(
-        *(text.alias("text") if c == "text" else F.col(c) for c in own),
-        F.coalesce(F.size("lines"), F.lit(0)).cast("long").alias("n_lines"),
-        F.coalesce(F.col("walked")["removed"], F.lit(0)).cast("long").alias("n_removed"),
-    )
+    """All rows; text without its repeated lines, and n_lines and n_removed (in place of columns of these names)."""
+    found, out = _cleaned(docs, window)
+    own = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
+    return found.select(*(out[c] for c in own), out[" n_lines"].alias("n_lines"), out[" n_removed"].alias("n_removed"))
 
 
 def op5_lines(spark, sf_dir) -> DataFrame:
