@@ -20,10 +20,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.scratch import written
 from . import series as prep
 
 BLOCK = 16
 FAR = np.iinfo(np.int64).max
+_NAMES = ("series_id", "kind", "id", "x", "y")
 _OUT = "series_id string, kind string, id bigint, x bigint, y bigint"
 
 
@@ -82,7 +84,8 @@ def build(series: DataFrame, block: int = BLOCK) -> DataFrame:
     kind ``apex``: id 0, least and greatest; ``detail``: dmin, dmax; ``order``: code.
     Blocks of 2**block samples are transformed on their own, then the block roots
     as a second, far smaller series.  Beyond 2**block blocks the upper tree has
-    several blocks itself, so the passes repeat until one is left.
+    several blocks itself, so the passes repeat until one is left.  What a pass
+    makes is written once, by kind: its rows and its roots are read from there.
     """
     present = series.where("v IS NOT NULL").select("series_id", "i", "v")
     info = present.groupBy("series_id").agg((F.max("i") + 1).alias("n")).select("series_id", prep.levels(F.col("n")).alias("levels"))
@@ -94,8 +97,8 @@ def build(series: DataFrame, block: int = BLOCK) -> DataFrame:
         passes += 1
         size = F.least(F.col("bottom"), F.lit(block))
         dealt = now.withColumn("size", size).withColumn("block", F.expr("shiftright(k, size)"))
-        done = dealt.groupBy("series_id", "bottom", "size", "block").applyInArrow(_pass(leaf), _OUT)
-        out.append(done.where("kind <> 'root'"))
+        done = written(dealt.groupBy("series_id", "bottom", "size", "block").applyInArrow(_pass(leaf), _OUT), "kind")
+        out.append(done.where("kind <> 'root'").select(*_NAMES))
         roots = done.where("kind = 'root'").join(F.broadcast(info), "series_id").withColumn("passed", F.lit(passes * block))
         out.append(roots.where("levels <= passed").select("series_id", F.lit("apex").alias("kind"), F.lit(0).cast("bigint").alias("id"), "x", "y"))
         passed = passes * block

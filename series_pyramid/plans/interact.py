@@ -8,16 +8,9 @@ from ..sources.store import PyramidStore
 from . import frontier
 from .acceleration import TreeCache
 from .columns import View
+from .frontier import zoom_level
 
-
-def zoom_level(a: int, b: int, w: int, levels: int) -> tuple[int, int, int]:
-    """Positions of the end nodes at level p = ceil(log2 w), and how many levels more make their span w nodes wide."""
-    p = min(frontier.precision(w), levels)
-    first, last = a >> (levels - p), (b - 1) >> (levels - p)
-    more = 0
-    while ((last - first + 1) << more) < w and p + more < levels:
-        more += 1
-    return first, last, more
+__all__ = ["Session", "zoom_level"]
 
 
 class Session:

@@ -10,6 +10,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..sources.scratch import written
 from ..sources.tables import read
 
 EPOCH = "2024-01-01"
@@ -31,20 +32,21 @@ def index_by(df: DataFrame, order: list[str], series: str | None = None, partiti
     """Adds ``i``: the rank (from 0) of each row in its series.
 
     With a series column a window per series does it.  One huge series has no
-    such key: rows are range-partitioned by the order, ranked inside their
-    partition, and shifted by the counts of the partitions before (one row a
-    partition, broadcast).
+    such key: rows are range-partitioned and sorted by the order, written once
+    with their place in their partition (so that counts and rows are of the same
+    cut, and equal rows stay where they are), and shifted by the counts of the
+    partitions before (one row a partition, broadcast).
     """
     if series is not None:
         return df.withColumn("i", F.row_number().over(Window.partitionBy(series).orderBy(*order)).cast("bigint") - 1)
     spark = df.sparkSession
     n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    dealt = df.repartitionByRange(n, *order).withColumn("part", F.spark_partition_id())
-    # Equal rows may be parted, so the split is by the whole order; the count is of the same partitioning.
-    local = dealt.withColumn("n", F.row_number().over(Window.partitionBy("part").orderBy(*order)).cast("bigint") - 1)
-    counts = dealt.groupBy("part").agg(F.count(F.lit(1)).alias("many"))
+    # The number of the partition in the upper bits, the place in it in the lower 33.
+    placed = written(df.repartitionByRange(n, *order).sortWithinPartitions(*order).withColumn("at", F.monotonically_increasing_id()))
+    part, place = F.shiftright("at", 33), F.col("at").bitwiseAND(F.lit((1 << 33) - 1))
+    counts = placed.groupBy(part.alias("part")).agg(F.count(F.lit(1)).alias("many"))
     before = counts.withColumn("base", F.coalesce(F.sum("many").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).select("part", "base")
-    return local.join(F.broadcast(before), "part").withColumn("i", F.col("base") + F.col("n")).drop("part", "n", "base")
+    return placed.withColumn("part", part).join(F.broadcast(before), "part").withColumn("i", F.col("base") + place).drop("part", "at", "base")
 
 
 def to_grid(df: DataFrame, slot: Column, value: Column, series: Column | None = None, how=F.max) -> DataFrame:

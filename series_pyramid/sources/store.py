@@ -1,38 +1,27 @@
 """Stored pyramids: Parquet by band and kind, sorted by id, read by id ranges.
 
-Layout: ``kind=apex|detail|order`` directories; inside, rows are range-partitioned
-and sorted by (series_id, id), so that the statistics of row groups let a
-query for a few id ranges skip nearly all of the file.  Nodes of the upper
-levels (``band`` 0) are kept apart from those below, since every query reads
-the former and few rows of the latter.
+Layout: ``kind=apex|detail|order`` directories; rows are range-partitioned by
+(kind, band, series_id, id) and sorted by them, so that a file holds one run of
+ids and the statistics of files and row groups let a query for a few id ranges
+skip nearly all of them.  Nodes of the upper levels (``band`` 0) are kept apart
+from those below, since every query reads the former and few rows of the latter.
 """
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
-import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans import forward
 from ..plans import series as prep
+from .scratch import scratch
 
 #: Levels of the upper band.
 BAND = 12
-#: More ranges than this are joined instead of written into the filter.
+#: Ranges of one filter; more are bounded in groups and told apart by their ids.
 MOST_RANGES = 200
 
 
-def scratch(spark: SparkSession) -> str:
-    """A new folder below the session's checkpoint folder (shared on a cluster)."""
-    context = spark.sparkContext
-    if context._jsc.sc().getCheckpointDir().isEmpty():
-        context.setCheckpointDir(tempfile.mkdtemp(prefix="pyramid-"))
-    return f"{context._jsc.sc().getCheckpointDir().get()}/{uuid.uuid4().hex}"
-
-
 def merge_ranges(ids) -> list[tuple[int, int]]:
     """Sorted ids as maximal runs of consecutive ones."""
     out: list[list[int]] = []
@@ -56,21 +45,27 @@ class PyramidStore:
     """A stored pyramid of one or more series."""
 
     def __init__(self, spark: SparkSession, path: str):
-        self.spark, self.path = spark, path
+        self.spark, self.path, self._nodes = spark, path, None
 
     @classmethod
     def write(cls, series: DataFrame, path: str | None = None, block: int = forward.BLOCK, codec: str = "zstd") -> PyramidStore:
+        return cls.write_rows(series, forward.build(series, block), path, codec)
+
+    @classmethod
+    def write_rows(cls, series: DataFrame, built: DataFrame, path: str | None = None, codec: str = "zstd") -> PyramidStore:
         spark = series.sparkSession
         path = path or scratch(spark)
-        built = forward.build(series, block)
         band = F.when(F.length(F.bin("id")) <= BAND, 0).otherwise(1)
-        rows = built.withColumn("band", band).sortWithinPartitions("kind", "band", "series_id", "id")
+        order = ("kind", "band", "series_id", "id")
+        rows = built.withColumn("band", band).repartitionByRange(*order).sortWithinPartitions(*order)
         rows.write.option("compression", codec).option("parquet.block.size", str(1 << 20)).partitionBy("kind", "band").parquet(f"{path}/nodes")
         prep.meta(series).write.parquet(f"{path}/meta")
         return cls(spark, path)
 
     def nodes(self, kind: str) -> DataFrame:
-        return self.spark.read.schema("series_id string, id bigint, x bigint, y bigint, kind string, band int").parquet(f"{self.path}/nodes").where(F.col("kind") == kind)
+        if self._nodes is None:  # files are listed once
+            self._nodes = self.spark.read.schema("series_id string, id bigint, x bigint, y bigint, kind string, band int").parquet(f"{self.path}/nodes")
+        return self._nodes.where(F.col("kind") == kind)
 
     @property
     def meta(self) -> DataFrame:
@@ -89,32 +84,57 @@ class PyramidStore:
         return forward.part(self.nodes("order"), "order")
 
     def select(self, kind: str, series_id: str, ranges: list[tuple[int, int]]) -> DataFrame:
-        """Rows of the id ranges: a pushed filter for a few, a broadcast join for many."""
+        """Rows of the sorted id ranges, by a filter that reaches the scan."""
         own = self.nodes(kind).where(F.col("series_id") == series_id)
         top = (1 << BAND) - 1
         bands = {0 if lo <= top else 1 for lo, _ in ranges} | {0 if hi <= top else 1 for _, hi in ranges}
         if len(bands) == 1:
             own = own.where(F.col("band") == bands.pop())
-        if len(ranges) <= MOST_RANGES:
-            wanted = None
-            for lo, hi in ranges:
-                one = F.col("id").between(lo, hi)
-                wanted = one if wanted is None else wanted | one
-            return own.where(wanted)
-        low, high = ranges[0][0], ranges[-1][1]
-        ids = self.spark.createDataFrame(pa.table({"id": pa.array([x for lo, hi in ranges for x in range(lo, hi + 1)], pa.int64())}))
-        return own.where(F.col("id").between(low, high)).join(F.broadcast(ids), "id", "left_semi")
+        each = -(-len(ranges) // MOST_RANGES)
+        groups = [(ranges[i][0], ranges[min(i + each, len(ranges)) - 1][1]) for i in range(0, len(ranges), each)]
+        own = own.where(" OR ".join(f"id BETWEEN {lo} AND {hi}" for lo, hi in groups))
+        if each > 1:
+            own = own.where(f"id IN ({', '.join(str(x) for lo, hi in ranges for x in range(lo, hi + 1))})")
+        return own
 
     def fetch(self, kind: str, series_id: str, ids, counters: Counters | None = None, merge: bool = True) -> dict[int, tuple]:
-        """Rows of the ids (absent nodes have none), as {id: (x, y)}; one job."""
-        ids = set(ids)
-        if not ids:
-            return {}
-        ranges = merge_ranges(ids)
-        rows = self.select(kind, series_id, ranges).select("id", "x", "y").toArrow()
+        return self.fetch_all({kind: set(ids)}, series_id, counters, merge).get(kind, {})
+
+    def fetch_all(self, wanted: dict[str, set[int]], series_id: str, counters: Counters | None = None, merge: bool = True) -> dict[str, dict[int, tuple]]:
+        """Rows of the ids of each kind (absent nodes have none), as {id: (x, y)}.
+
+        One job for all, with ids in runs.  Unmerged, each id is a condition of its
+        own, and a job takes ``MOST_RANGES`` of them.
+        """
+        wanted = {kind: ids for kind, ids in wanted.items() if ids}
+        found: dict[str, dict[int, tuple]] = {kind: {} for kind in wanted}
+        requests = [[(kind, merge_ranges(ids)) for kind, ids in wanted.items()]]
+        if not merge:
+            alone = [(kind, (x, x)) for kind, ids in wanted.items() for x in sorted(ids)]
+            cut = [alone[i : i + MOST_RANGES] for i in range(0, len(alone), MOST_RANGES)]
+            requests = [[(kind, [r for k, r in part if k == kind]) for kind in dict(part)] for part in cut]
+        for request in requests if wanted else ():
+            frame = None
+            for kind, ranges in request:
+                one = self.select(kind, series_id, ranges).select("kind", "id", "x", "y")
+                frame = one if frame is None else frame.unionByName(one)
+            rows = frame.toArrow()
+            if counters is not None:
+                counters.jobs += 1
+                counters.ranges += sum(len(ranges) for _, ranges in request)
+                counters.rows += rows.num_rows
+            for kind, x, a, b in zip(*(rows[c].to_pylist() for c in ("kind", "id", "x", "y")), strict=True):
+                found[kind][x] = (a, b)
         if counters is not None:
-            counters.jobs += 1
-            counters.ranges += len(ranges) if merge else len(ids)
-            counters.requested += len(ids)
-            counters.rows += rows.num_rows
-        return dict(zip(rows["id"].to_pylist(), zip(rows["x"].to_pylist(), rows["y"].to_pylist(), strict=True), strict=True))
+            counters.requested += sum(map(len, wanted.values()))
+        return found
+
+
+class PlainStore(PyramidStore):
+    """A stored plain pyramid: absolute ranges of all nodes, samples included (kind ``node``)."""
+
+    @classmethod
+    def write(cls, series: DataFrame, path: str | None = None, block: int = forward.BLOCK, codec: str = "zstd") -> PlainStore:
+        found = forward.nodes(series)
+        rows = found.select("series_id", F.lit("node").alias("kind"), (F.expr("shiftleft(1L, level)") + F.col("k")).alias("id"), F.col("vmin").alias("x"), F.col("vmax").alias("y"))
+        return cls.write_rows(series, rows, path, codec)

@@ -33,6 +33,9 @@ class Memory:
     def fetch(self, kind, series_id, ids, counters=None, merge=True):
         return {i: self.rows[kind][i] for i in ids if i in self.rows[kind]}
 
+    def fetch_all(self, wanted, series_id, counters=None, merge=True):
+        return {kind: self.fetch(kind, series_id, ids) for kind, ids in wanted.items()}
+
 
 def brute(values, a, b, w):
     cols = {}
