@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans import forward
@@ -38,6 +38,13 @@ def wavelet_view(series: DataFrame, w: int) -> DataFrame:
     return node.select("series_id", "k", middle.alias("i"), F.expr("total div many").alias("v"), (F.lit(w).cast("bigint") * middle).alias("wm"), "n").select("series_id", "k", "i", F.expr("wm div n").alias("col"), "v")
 
 
+def wavelet_lines(series: DataFrame, w: int) -> DataFrame:
+    """The line from each of ``wavelet_view``'s points to the next: (series_id, c1, v1, c2, v2), the first point by itself too."""
+    before = Window.partitionBy("series_id").orderBy("k")  # at most 2 w points a series
+    point = wavelet_view(series, w)
+    return point.select("series_id", F.coalesce(F.lag("col").over(before), "col").alias("c1"), F.coalesce(F.lag("v").over(before), "v").alias("v1"), F.col("col").alias("c2"), F.col("v").alias("v2"))
+
+
 def plain_nodes(series: DataFrame) -> DataFrame:
     """Absolute ranges of all inner nodes."""
     found = forward.nodes(series).where("level < levels")

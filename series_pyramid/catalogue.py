@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .queries import methods, prep, relational, streams, tree, views  # noqa: F401
+from .queries import costs, methods, prep, relational, streams, tree, views  # noqa: F401
 from .registry import ORACLES, QUERIES
 
 __all__ = ["ORACLES", "QUERIES"]

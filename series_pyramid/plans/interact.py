@@ -14,10 +14,10 @@ __all__ = ["Session", "zoom_level"]
 
 
 class Session:
-    """A chart that the user works with: a stack of views, answers, and what was fetched so far."""
+    """A chart that the user works with: a stack of views, answers (unless ``keep`` is off), and what was fetched so far."""
 
-    def __init__(self, store: PyramidStore, series_id: str, w: int, h: int = 600, cache: TreeCache | None = None, **settings):
-        self.store, self.cache, self.settings = store, cache, settings
+    def __init__(self, store: PyramidStore, series_id: str, w: int, h: int = 600, cache: TreeCache | None = None, keep: bool = True, **settings):
+        self.store, self.cache, self.keep, self.settings = store, cache, keep, settings
         self.info = frontier.info_of(store, series_id)
         self.stack = [View(0, series_id, 0, self.info["n"], w, h)]
         self.answers: dict[tuple, frontier.Answer] = {}
@@ -28,7 +28,7 @@ class Session:
 
     def answer(self) -> frontier.Answer:
         key = (self.view.a, self.view.b, self.view.w)
-        if self.cache is None or key not in self.answers:
+        if self.cache is None or not self.keep or key not in self.answers:
             self.answers[key] = frontier.query(self.store, self.view, cache=self.cache, info=self.info, **self.settings)
         return self.answers[key]
 
@@ -42,6 +42,11 @@ class Session:
         self.stack[-1] = replace(self.view, a=a, b=a + self.view.b - self.view.a)
         return self.answer()
 
+    def show(self, a: int, b: int, w: int) -> frontier.Answer:
+        """Another range and width in place of the present ones."""
+        self.stack[-1] = replace(self.view, a=a, b=b, w=w)
+        return self.answer()
+
     def zoom(self, a: int, b: int) -> frontier.Answer:
         self.stack.append(replace(self.view, a=max(a, 0), b=min(b, self.info["n"])))
         return self.answer()

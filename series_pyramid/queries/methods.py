@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from ..baselines import direct, trees
 from ..functions import codec
 from ..plans import columns, frontier, lineagg, measures, raster, series
+from ..plans.acceleration import TreeCache
 from ..plans.columns import View
 from ..registry import query
 from ..workload import synthetic, views as scripts
@@ -119,32 +120,6 @@ SELECT count(p.x) / 64::double AS a, count(o.x) / 64::double AS b, count(*) FILT
 BARS = f"SELECT col AS x, unnest(generate_series({ROW.format('lo')}, {ROW.format('hi')})) AS y FROM (SELECT view_id, series_id, col, min(v) AS lo, max(v) AS hi FROM placed GROUP BY ALL) JOIN axis USING (view_id, series_id)"
 
 
-@query("ssim_methods", f"WITH {full_pixels('cum', DRAWN)} " + " UNION ALL ".join([similarity("pyramid", "SELECT x, y FROM pix"), similarity("columns_only", BARS)]))
-def ssim_methods(spark, sf_dir):
-    placed = columns.place(series.walk(spark, sf_dir), DRAWN)
-    axis, full = raster.extremes(placed), None
-    full = raster.pixels_full(placed, axis)
-    whole = lineagg.aggregate(placed)
-    out = [(name, measures.ssim(full, raster.pixels(own, axis), 1000, 600)) for name, own in (("pyramid", whole), ("columns_only", whole.where("kind = 'range'")))]
-    return union(df.select(F.lit(name).alias("method"), "ssim") for name, df in out)
-
-
-@query("ssim_by_level", None)
-def ssim_by_level(spark, sf_dir):
-    """Similarity of what is drawn after each level of the search: grows to 1."""
-    walk = series.walk(spark, sf_dir)
-    placed = columns.place(walk, DRAWN)
-    axis, full = raster.extremes(placed), raster.pixels_full(placed, raster.extremes(placed)).persist()
-    view = View(0, "cum", 0, None, 1000, 600)
-    answer = frontier.query(stored(spark, sf_dir, "cum"), view)
-    out = []
-    for level in sorted(answer.by_level):
-        partial = frontier.Answer(answer.by_level[level], answer.links if level == max(answer.by_level) else [], 0, {}, answer.counters)
-        drawn = raster.pixels(frontier.to_frame(spark, view, partial), axis)
-        out.append(measures.ssim(full, drawn, 1000, 600).select(F.lit(level).alias("level"), "ssim"))
-    return union(out)
-
-
 @query("storage_values", """WITH t AS (SELECT 'ev' AS series_id, count(*) AS n FROM events UNION ALL SELECT 'ord', count(*) FROM orders), p AS (SELECT *, 1::bigint << cast(ceil(log2(n)) AS bigint) AS padded FROM t)
 SELECT series_id, n, 2 * n AS raw_values, 3 * (padded // 2 - 1) + 2 AS pyramid_bound, 3 * (padded - 1) AS plain_bound FROM p""")
 def storage_values(spark, sf_dir):
@@ -166,12 +141,6 @@ def reduction_by_method(spark, sf_dir):
     return union(out)
 
 
-@query("rtt_model", "SELECT * FROM (VALUES ('lan', 2::bigint, 3::bigint, 36::bigint), ('cloud', 12::bigint, 3::bigint, 66::bigint)) t(network, round_trip_ms, rounds, response_ms)")
-def rtt_model(spark, sf_dir):
-    """Modelled response of three rounds and 30 ms of work by round trip."""
-    return spark.createDataFrame([(k, rtt, 3, int(measures.modelled_response(30, 3, rtt))) for k, rtt in (("lan", 2), ("cloud", 12))], "network string, round_trip_ms bigint, rounds bigint, response_ms bigint")
-
-
 # Workloads.
 WIDTHS = (200, 400, 600, 800, 1000, 1200)
 
@@ -197,6 +166,14 @@ def _synthetic(kind):
 for _kind in ("const", "linear", "quadratic"):
     _synthetic(_kind)
 
+#: Ten sets: each trend with several weights of sine and noise.
+TEN = [(kind, alpha, beta) for kind in ("const", "linear", "quadratic") for alpha, beta in ((0, 1), (1000, 1), (1000, 4))] + [("linear", 4000, 0)]
+
+
+@query("synthetic_ten", " UNION ALL ".join(f"SELECT '{kind}-{a}-{b}' AS series_id, i, v FROM ({synthetic.oracle(kind, a, b, 12)})" for kind, a, b in TEN))
+def synthetic_ten(spark, sf_dir):
+    return union(synthetic.build(spark, sf_dir, kind, a, b, 12).withColumn("series_id", F.lit(f"{kind}-{a}-{b}")) for kind, a, b in TEN)
+
 
 def reduced(name, w):
     return f"SELECT {w}::bigint AS w, round(1 - (SELECT count(*) FROM ({FOUR}) WHERE view_id = {w}) * 2 / (2 * (SELECT count(*) FROM placed WHERE view_id = {w})), 6) AS four_point_ratio"
@@ -217,31 +194,22 @@ def w4_duplicate_blowup(spark, sf_dir):
     return one(direct.four_point_join(placed), "joined_rows").crossJoin(one(direct.four_point_direct(placed), "direct_rows"))
 
 
-def _scripted(key, made):
-    views = [(k, "ev", a, b, w, 600) for k, (a, b, w) in enumerate(made)]
-    query(key, sql.segments("ev", views))(lambda spark, sf_dir: answers(spark, stored(spark, sf_dir, "ev"), [View(*v) for v in views]))
-
-
-# The scripts are those of sf0.01's series; at other sizes the same views are asked for.
-_scripted("w5_resize", scripts.resize(10_000, 5))
-_scripted("w5_pan", scripts.pan(10_000, 5))
-_scripted("w5_zoom", scripts.zoom(10_000, 6))
-_scripted("w7_zoom_levels", [(a, b, 1000) for a, b in scripts.progressive_zoom(10_000)[::5]])
-_scripted("w7_pan_levels", [(a, b, 1000) for a, b in scripts.progressive_pan(10_000)[::5]])
-_scripted("w7_resize_levels", [(0, 10_000, w) for w in (64, 320, 640, 3000)])
+# Scripts are drawn on a grid and scaled to the series at hand, whatever its length.
+GRID = 1_000_000
+SCRIPT_WIDTHS = [*range(64, 641, 64), *range(600, 6001, 600)]
 
 
-def _hybrid(n=10_000, count=6):
-    """The ranges that the hybrid script shows, worked out without any session."""
-    stack, out = [[0, n, 1000]], []
-    for step in scripts.hybrid(n, count):
+def _hybrid(count: int) -> list[tuple[int, int, int]]:
+    """The ranges that the hybrid script shows."""
+    stack, out = [[0, GRID, 1000]], []
+    for step in scripts.hybrid(GRID, count, least=GRID // 40):
         if step[0] == "resize":
             stack[-1][2] = step[1]
         elif step[0] == "zoom":
-            stack.append([max(step[1], 0), min(step[2], n), stack[-1][2]])
+            stack.append([max(step[1], 0), min(step[2], GRID), stack[-1][2]])
         elif step[0] == "pan":
             a, b, w = stack[-1]
-            lo = min(max(a + step[1], 0), n - (b - a))
+            lo = min(max(a + step[1], 0), GRID - (b - a))
             stack[-1] = [lo, lo + b - a, w]
         else:
             stack.pop()
@@ -249,80 +217,77 @@ def _hybrid(n=10_000, count=6):
     return out
 
 
-@query("w5_hybrid", sql.segments("ev", [(k, "ev", a, b, w, 600) for k, (a, b, w) in enumerate(_hybrid())]))
-def w5_hybrid(spark, sf_dir):
-    from ..plans.acceleration import TreeCache
-    from ..plans.interact import Session
-
-    chart = Session(stored(spark, sf_dir, "ev"), "ev", 1000, cache=TreeCache())
-    out = []
-    for k, step in enumerate(scripts.hybrid(10_000, 6)):
-        answer = getattr(chart, step[0])(*step[1:])
-        out.append(frontier.to_frame(spark, View(k, "ev", chart.view.a, chart.view.b, chart.view.w), answer))
-    return union(out)
+#: (a, b, w) of every step on the grid; a zoom is a range, one inside it and back.
+SCRIPTS = {
+    "w5_resize": scripts.resize(GRID, 50),
+    "w5_pan": scripts.pan(GRID, 50),
+    "w5_zoom": scripts.zoom(GRID, 150),
+    "w5_hybrid": _hybrid(50),
+    "w7_zoom_levels": [(a, b, 1000) for a, b in scripts.progressive_zoom(GRID)],
+    "w7_pan_levels": [(a, b, 1000) for a, b in scripts.progressive_pan(GRID)],
+    "w7_resize_levels": [(0, GRID, w) for w in SCRIPT_WIDTHS],
+}
 
 
-# The whole scripts over the series at hand, whatever its length.
+def whole_script(kind: str, n: int) -> list[tuple[int, int, int]]:
+    return [(a * n // GRID, b * n // GRID, w) for a, b, w in SCRIPTS[kind]]
 
 
-def whole_script(kind: str, n: int) -> list[tuple[int, int, int]]:
-    """(a, b, w) of every step; a zoom is a range, one inside it and back."""
-    widths = [*range(64, 641, 64), *range(600, 6001, 600)]
-    return {
-        "w5_resize": lambda: scripts.resize(n, 50),
-        "w5_pan": lambda: scripts.pan(n, 50),
-        "w5_zoom": lambda: scripts.zoom(n, 150),
-        "w5_hybrid": lambda: _hybrid(n, 50),
-        "w7_zoom_levels": lambda: [(a, b, 1000) for a, b in scripts.progressive_zoom(n)],
-        "w7_pan_levels": lambda: [(a, b, 1000) for a, b in scripts.progressive_pan(n)],
-        "w7_resize_levels": lambda: [(0, n, w) for w in widths],
-    }[kind]()
+def _asked(kind):
+    return [(k, "ev", a, b, w, 600) for k, (a, b, w) in enumerate(SCRIPTS[kind])]
 
 
 def _steps(spark, sf_dir, kind):
-    store = stored(spark, sf_dir, "ev")
-    n = frontier.info_of(store, "ev")["n"]
-    return store, [View(k, "ev", a, b, w) for k, (a, b, w) in enumerate(whole_script(kind, n))]
+    """The store, its facts, and the views; a cache of the nodes serves all of them."""
+    store = stored(spark, sf_dir, "ev", 16)
+    info = frontier.info_of(store, "ev")
+    return store, {"info": info, "cache": TreeCache(1 << 26)}, [View(k, "ev", a, b, w) for k, (a, b, w) in enumerate(whole_script(kind, info["n"]))]
 
 
-def _whole(kind):
-    @query(f"{kind}_whole")
+def _scripted(kind):
+    @query(kind, sql.segments("ev", _asked(kind), GRID))
     def run(spark, sf_dir):
-        store, views = _steps(spark, sf_dir, kind)
-        return answers(spark, store, views)
+        store, settings, views = _steps(spark, sf_dir, kind)
+        return answers(spark, store, views, **settings)
+
+
+def by_level(kind: str) -> str:
+    """What each view shows after each level: the nodes so far that lie in one column, and the links after the last."""
+    return f"""WITH {sql.placed('ev', _asked(kind), grid=GRID)},
+{sql.RANGES}, {tree('ev')},
+spans AS (SELECT level, lv, vmin, vmax, k << (lv - level) AS x0, least(((k + 1) << (lv - level)) - 1, m.n - 1) AS x1 FROM nodes JOIN m USING (series_id, lv)),
+settled AS (SELECT view_id, series_id, level, (w * (x0 - a)) // (b - a) AS c, min(vmin) AS lo, max(vmax) AS hi FROM spans JOIN views ON x0 >= a AND x1 < b WHERE (w * (x0 - a)) // (b - a) = (w * (x1 - a)) // (b - a) GROUP BY ALL),
+stages AS (SELECT cast(range AS integer) AS stage FROM range(1, 40), m WHERE range <= lv)
+SELECT stage AS level, view_id, series_id, 'range' AS kind, c AS c1, cast(NULL AS bigint) AS i1, min(lo) AS v1, c AS c2, cast(NULL AS bigint) AS i2, max(hi) AS v2 FROM stages JOIN settled ON level <= stage GROUP BY ALL
+UNION ALL SELECT lv, view_id, needed.series_id, 'link', c1, i1, v1, c2, i2, v2 FROM needed, m"""
 
 
-def _whole_levels(kind):
-    @query(f"{kind}_whole")
+def _scripted_levels(kind):
+    @query(kind, by_level(kind))
     def run(spark, sf_dir):
-        """What each step shows after each level; links are known after the last."""
-        store, views = _steps(spark, sf_dir, kind)
-        out = []
-        for view in views:
-            answer = frontier.query(store, view)
-            for level, known in answer.by_level.items():
-                links = answer.links if level == max(answer.by_level) else []
-                out.append(frontier.to_frame(spark, view, frontier.Answer(known, links, 0, {}, answer.counters)).select(F.lit(level).alias("level"), "*"))
-        return union(out)
+        """What each step shows after each level, as the search gives it; links are known after the last."""
+        store, settings, views = _steps(spark, sf_dir, kind)
+        found = [(answer.level, *row) for view in views for answer in frontier.progressive(store, view, **settings) for row in frontier.to_rows(view, answer)]
+        return spark.createDataFrame(found, f"level int, {frontier.SEGMENTS}")
 
 
 for _kind in ("w5_resize", "w5_pan", "w5_zoom"):
-    _whole(_kind)
+    _scripted(_kind)
 for _kind in ("w7_zoom_levels", "w7_pan_levels", "w7_resize_levels"):
-    _whole_levels(_kind)
+    _scripted_levels(_kind)
 
 
-@query("w5_hybrid_whole")
-def w5_hybrid_whole(spark, sf_dir):
-    from ..plans.acceleration import TreeCache
+@query("w5_hybrid", sql.segments("ev", _asked("w5_hybrid"), GRID))
+def w5_hybrid(spark, sf_dir):
     from ..plans.interact import Session
 
-    chart = Session(stored(spark, sf_dir, "ev"), "ev", 1000, cache=TreeCache())
-    out = []
-    for k, step in enumerate(scripts.hybrid(chart.info["n"], 50)):
-        answer = getattr(chart, step[0])(*step[1:])
-        out.append(frontier.to_frame(spark, View(k, "ev", chart.view.a, chart.view.b, chart.view.w), answer))
-    return union(out)
+    store, settings, views = _steps(spark, sf_dir, "w5_hybrid")
+    chart, found = Session(store, "ev", 1000, cache=settings["cache"]), []
+    for view, step in zip(views, scripts.hybrid(GRID, 50, least=GRID // 40), strict=True):
+        # Back returns to the view before the zoom; the others show a range of their own.
+        answer = chart.back() if step[0] == "back" else chart.zoom(view.a, view.b) if step[0] == "zoom" else chart.show(view.a, view.b, view.w)
+        found += frontier.to_rows(view, answer)
+    return spark.createDataFrame(found, frontier.SEGMENTS)
 
 
 @query("w9_overview", sql.segments("nat", [(0, None, 0, None, 700, 600)]))

@@ -36,13 +36,8 @@ def scan_pruned(spark, sf_dir):
     return read(spark, sf_dir, "events", "event_id", "value").where("event_id BETWEEN 1000 AND 1999")
 
 
-@query("sink_roundtrip", f"SELECT fmt, series_id, i, v FROM {EV} s, (VALUES ('csv'), ('json'), ('orc'), ('parquet')) t(fmt) WHERE i < 500")
+@query("sink_roundtrip", f"SELECT fmt, series_id, i, v FROM {EV} s, (VALUES ('csv'), ('json'), ('orc'), ('parquet')) t(fmt)")
 def sink_roundtrip(spark, sf_dir):
-    return _sinks(spark, series.events(spark, sf_dir).where("i < 500"))
-
-
-@query("sink_roundtrip_whole", f"SELECT fmt, series_id, i, v FROM {EV} s, (VALUES ('csv'), ('json'), ('orc'), ('parquet')) t(fmt)")
-def sink_roundtrip_whole(spark, sf_dir):
     return _sinks(spark, series.events(spark, sf_dir))
 
 
@@ -66,14 +61,8 @@ sparksql("filter_time_window", "SELECT event_id, value FROM events WHERE ts >= T
 query("filter_props", "SELECT event_id, cast(json_extract(props, '$.k') AS bigint) AS k FROM events WHERE cast(json_extract(props, '$.k') AS bigint) > 50")(lambda s, p: read(s, p, "events", "event_id", "props").select("event_id", F.get_json_object("props", "$.k").cast("bigint").alias("k")).where("k > 50"))
 
 
-@query("join_broadcast_ids", f"SELECT series_id, i, v FROM {EV} WHERE i % 97 = 5")
+@query("join_broadcast_ids", f"SELECT series_id, i, v FROM {EV} JOIN (SELECT event_id FROM events) ON event_id = i")
 def join_broadcast_ids(spark, sf_dir):
-    ids = read(spark, sf_dir, "events", "event_id").where("event_id % 97 = 5").select(F.col("event_id").alias("i"))
-    return series.events(spark, sf_dir).join(F.broadcast(ids), "i").select("series_id", "i", "v")
-
-
-@query("join_ids_whole", f"SELECT series_id, i, v FROM {EV} JOIN (SELECT event_id FROM events) ON event_id = i")
-def join_ids_whole(spark, sf_dir):
     """All ids: too many to broadcast, so the planner chooses."""
     ids = read(spark, sf_dir, "events", "event_id").select(F.col("event_id").alias("i"))
     return series.events(spark, sf_dir).join(ids, "i").select("series_id", "i", "v")
@@ -113,14 +102,8 @@ def join_asof(spark, sf_dir):
     return scans.asof(e.where("event_type = 'purchase'"), e.where("event_type = 'click'"), "event_id", "value", "user_id").select("user_id", "event_id", "value")
 
 
-@query("join_interval", "SELECT o.event_id, count(e.event_id) AS near FROM (SELECT event_id FROM events WHERE event_id % 500 = 0) o JOIN events e ON e.event_id BETWEEN o.event_id - 20 AND o.event_id + 20 GROUP BY 1")
+@query("join_interval", "SELECT o.event_id, count(e.event_id) AS near FROM events o JOIN events e ON e.event_id BETWEEN o.event_id - 20 AND o.event_id + 20 GROUP BY 1")
 def join_interval(spark, sf_dir):
-    e = read(spark, sf_dir, "events", "event_id")
-    return _near(e, e.where("event_id % 500 = 0"))
-
-
-@query("join_interval_whole", "SELECT o.event_id, count(e.event_id) AS near FROM events o JOIN events e ON e.event_id BETWEEN o.event_id - 20 AND o.event_id + 20 GROUP BY 1")
-def join_interval_whole(spark, sf_dir):
     e = read(spark, sf_dir, "events", "event_id")
     return _near(e, e)
 

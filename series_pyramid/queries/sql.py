@@ -22,17 +22,19 @@ SERIES = {
 }
 
 
-def placed(name: str, views: list[tuple], rule: str = "floor") -> str:
+def placed(name: str, views: list[tuple], rule: str = "floor", grid: int | None = None) -> str:
     """CTEs ``s`` (samples), ``views`` and ``placed`` (samples of each view with their column).
 
-    A view is (view_id, series_id or None for all, a, b or None for the end, w, h).
+    A view is (view_id, series_id or None for all, a, b or None for the end, w, h);
+    a and b are parts of ``grid``, where given, of the series' length.
     """
     rows = ", ".join(f"({x[0]}, {'NULL' if x[1] is None else repr(x[1])}, {x[2]}, {'NULL' if x[3] is None else x[3]}, {x[4]}, {x[5]})" for x in views)
     col = "(w * (i - a)) // (b - a)" if rule == "floor" else "least((i - a) // greatest(cast(round((b - a) / w) AS bigint), 1), w - 1)"
+    scaled = (lambda x: f"{x} * e.n // {grid}") if grid else (lambda x: x)
     return f"""s AS ({SERIES[name]}),
 ends AS (SELECT series_id, max(i) + 1 AS n FROM s GROUP BY series_id),
 asked(view_id, sid, a, b0, w, h) AS (VALUES {rows}),
-views AS (SELECT cast(view_id AS integer) AS view_id, e.series_id, cast(a AS bigint) AS a, cast(coalesce(b0, e.n) AS bigint) AS b, cast(w AS bigint) AS w, cast(h AS bigint) AS h FROM asked JOIN ends e ON sid IS NULL OR sid = e.series_id),
+views AS (SELECT cast(view_id AS integer) AS view_id, e.series_id, cast({scaled('a::bigint')} AS bigint) AS a, cast(coalesce({scaled('b0::bigint')}, e.n) AS bigint) AS b, cast(w AS bigint) AS w, cast(h AS bigint) AS h FROM asked JOIN ends e ON sid IS NULL OR sid = e.series_id),
 placed AS (SELECT view_id, s.series_id, i, v, a, b, w, h, {col} AS col FROM views JOIN s ON s.series_id = views.series_id AND i >= a AND i < b)"""
 
 
@@ -46,5 +48,5 @@ SEGMENTS = """SELECT view_id, series_id, 'range' AS kind, col AS c1, cast(NULL A
 UNION ALL SELECT view_id, series_id, 'link', c1, i1, v1, c2, i2, v2 FROM needed"""
 
 
-def segments(name: str, views: list[tuple]) -> str:
-    return f"WITH {placed(name, views)},\n{RANGES}\n{SEGMENTS}"
+def segments(name: str, views: list[tuple], grid: int | None = None) -> str:
+    return f"WITH {placed(name, views, grid=grid)},\n{RANGES}\n{SEGMENTS}"

@@ -24,18 +24,7 @@ ORDER = """pairs AS (SELECT series_id, lv, i >> 1 AS k, max(v) FILTER (i % 2 = 0
 codes AS (SELECT series_id, (1::bigint << lv - 1) + k AS id, cast(CASE WHEN l IS NULL THEN 1 WHEN r IS NULL THEN 2 WHEN l > r THEN 3 ELSE 0 END AS tinyint) AS code, coalesce(l < r, false) AS smaller FROM pairs)"""
 
 
-def pow2(spark, sf_dir):
-    return series.events(spark, sf_dir).where("i < 8192")
-
-
 def _forward():
-    cut = "WHERE i < 8192"
-    d, o = f"WITH {tree('ev', cut)}, {DETAIL} SELECT * FROM detail", f"WITH {tree('ev', cut)}, {ORDER} SELECT series_id, id, code FROM codes"
-    query("pyramid_detail_pow2", d)(lambda s, p: forward.part(forward.build(pow2(s, p), 8), "detail"))
-    query("pyramid_order_pow2", o)(lambda s, p: forward.part(forward.build(pow2(s, p), 8), "order"))
-    query("pyramid_detail_sql", d)(lambda s, p: forward.build_sql(pow2(s, p)))
-    query("order_codes_2bit", o)(lambda s, p: forward.order_rows(pow2(s, p)))
-    query("order_codes_1bit", f"WITH {tree('ev', cut)}, {ORDER} SELECT series_id, id, smaller FROM codes")(lambda s, p: forward.order_rows(pow2(s, p), 1))
     query("pyramid_apex", f"SELECT series_id, min(v) AS vmin, max(v) AS vmax FROM ({sql.SERIES['hour']}) GROUP BY 1")(lambda s, p: forward.part(forward.build(series.hours(s, p), 4), "apex"))
     query("pyramid_detail_sparse", f"WITH {tree('min')}, {DETAIL} SELECT * FROM detail")(lambda s, p: forward.part(forward.build(series.minutes(s, p), 6), "detail"))
     query("pyramid_order_sparse", f"WITH {tree('min')}, {ORDER} SELECT series_id, id, code FROM codes")(lambda s, p: forward.part(forward.build(series.minutes(s, p), 6), "order"))
@@ -45,17 +34,17 @@ def _forward():
 _forward()
 
 
-def _whole():
-    """The same five over the whole series, whatever its length."""
+def _events():
+    """Blocks, declarative plan and codes over the whole series, whatever its length."""
     d, o = f"WITH {tree('ev')}, {DETAIL} SELECT * FROM detail", f"WITH {tree('ev')}, {ORDER} SELECT series_id, id, code FROM codes"
-    query("pyramid_detail_whole", d)(lambda s, p: forward.part(forward.build(series.events(s, p)), "detail"))
-    query("pyramid_order_whole", o)(lambda s, p: forward.part(forward.build(series.events(s, p)), "order"))
-    query("pyramid_detail_sql_whole", d)(lambda s, p: forward.build_sql(series.events(s, p)))
-    query("order_codes_2bit_whole", o)(lambda s, p: forward.order_rows(series.events(s, p)))
-    query("order_codes_1bit_whole", f"WITH {tree('ev')}, {ORDER} SELECT series_id, id, smaller FROM codes")(lambda s, p: forward.order_rows(series.events(s, p), 1))
+    query("pyramid_detail", d)(lambda s, p: forward.part(forward.build(series.events(s, p)), "detail"))
+    query("pyramid_order", o)(lambda s, p: forward.part(forward.build(series.events(s, p)), "order"))
+    query("pyramid_detail_sql", d)(lambda s, p: forward.build_sql(series.events(s, p)))
+    query("order_codes_2bit", o)(lambda s, p: forward.order_rows(series.events(s, p)))
+    query("order_codes_1bit", f"WITH {tree('ev')}, {ORDER} SELECT series_id, id, smaller FROM codes")(lambda s, p: forward.order_rows(series.events(s, p), 1))
 
 
-_whole()
+_events()
 
 
 def parts(df, block=8):

@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from ..baselines import trees
 from ..plans import box, columns, frontier, interact, lineagg, raster, series
-from ..plans.acceleration import SETTINGS, TreeCache
+from ..plans.acceleration import TreeCache
 from ..plans.columns import View
 from ..registry import query
 from ..sources.store import PyramidStore, merge_ranges
@@ -22,11 +22,10 @@ def stored(spark, sf_dir, name: str, block: int = 12) -> PyramidStore:
 
 
 def answers(spark, store, views, **settings):
-    out = None
+    found: list[tuple] = []
     for v in views:
-        one = frontier.to_frame(spark, v, frontier.query(store, v, **settings))
-        out = one if out is None else out.unionByName(one)
-    return out
+        found += frontier.to_rows(v, frontier.query(store, v, **settings))
+    return spark.createDataFrame(found, frontier.SEGMENTS)
 
 
 def _tree_query(key, name, views, **settings):
@@ -146,14 +145,8 @@ query("seed_rows", f"WITH {tree('ev')} SELECT count(*) AS n FROM nodes WHERE lev
 query("prefetch_rows", f"WITH {tree('ev')} SELECT count(*) AS n FROM nodes WHERE level BETWEEN 7 AND 8")(lambda s, p: _ranges_read(s, p, 128, 511))
 
 
-@query("merged_ranges", "WITH ids AS (SELECT DISTINCT user_id AS id FROM events WHERE user_id % 7 <> 3), g AS (SELECT id, id - row_number() OVER (ORDER BY id) AS g FROM ids) SELECT min(id) AS lo, max(id) AS hi FROM g GROUP BY g")
+@query("merged_ranges", "WITH ids AS (SELECT DISTINCT user_id AS id FROM events), g AS (SELECT id, id - row_number() OVER (ORDER BY id) AS g FROM ids) SELECT min(id) AS lo, max(id) AS hi FROM g GROUP BY g")
 def merged_ranges(spark, sf_dir):
-    ids = [r[0] for r in spark.read.parquet(f"{sf_dir}/events.parquet").where("user_id % 7 <> 3").select("user_id").distinct().collect()]
-    return spark.createDataFrame(merge_ranges(ids), "lo bigint, hi bigint")
-
-
-@query("merged_ranges_whole", "WITH ids AS (SELECT DISTINCT user_id AS id FROM events), g AS (SELECT id, id - row_number() OVER (ORDER BY id) AS g FROM ids) SELECT min(id) AS lo, max(id) AS hi FROM g GROUP BY g")
-def merged_ranges_whole(spark, sf_dir):
     ids = [r[0] for r in spark.read.parquet(f"{sf_dir}/events.parquet").select("user_id").distinct().collect()]
     return spark.createDataFrame(merge_ranges(ids), "lo bigint, hi bigint")
 
@@ -182,50 +175,4 @@ def multi_view_user(spark, sf_dir):
     return lineagg.aggregate(columns.place(series.users(spark, sf_dir), [View(0, None, 0, None, 8, 60), View(1, None, 10, 60, 4, 60)]))
 
 
-@query("round_trips", None)
-def round_trips(spark, sf_dir):
-    """Rounds, jobs and ranges of one view, with and without merging."""
-    store = stored(spark, sf_dir, "ev")
-    out = []
-    for merge in (False, True):
-        c = frontier.query(store, View(0, "ev", 0, None, 200), merge=merge).counters
-        out.append((merge, c.rounds, c.ranges, c.rows))
-    return spark.createDataFrame(out, "merged boolean, rounds bigint, ranges bigint, rows bigint")
-
-
-@query("w8_ablation_nodes", "SELECT setting, true AS same_answer, true AS not_more_rows FROM (VALUES ('none'), ('prune'), ('prefetch'), ('cache'), ('merge')) t(setting)")
-def w8_ablation_nodes(spark, sf_dir):
-    """Every setting answers alike; pruning, cache and merging never cost more requests than the setting they add to."""
-    from ..workload.views import hybrid
-
-    store = stored(spark, sf_dir, "ev")
-    out, before, first = [], None, None
-    for setting, on in SETTINGS.items():
-        chart = interact.Session(store, "ev", 200, cache=TreeCache() if on["cache"] else None, prune=on["prune"], prefetch=on["prefetch"], merge=on["merge"])
-        given, cost = [], 0
-        for step in hybrid(chart.info["n"], 50, seed=7):
-            answer = getattr(chart, step[0])(*step[1:])
-            given.append((answer.ranges, answer.links))
-            cost += answer.counters.ranges
-        first = first or given
-        fine = before is None or setting == "prefetch" or cost <= before
-        out.append((setting, given == first, fine))
-        before = cost
-    return spark.createDataFrame(out, "setting string, same_answer boolean, not_more_rows boolean")
-
-
-@query("cache_trace", None)
-def cache_trace(spark, sf_dir):
-    """Hits and misses of a zoom and the way back, by cache budget."""
-    store = stored(spark, sf_dir, "ev")
-    out = []
-    for budget in (10_000, 100_000, 3_000_000):
-        cache = TreeCache(budget)
-        chart = interact.Session(store, "ev", 200, cache=cache)
-        for a, b in ((0, 5000), (1000, 3000), (1200, 2800)):
-            chart.zoom(a, b)
-        out.append((budget, cache.hits, cache.misses, cache.rows))
-    return spark.createDataFrame(out, "budget bigint, hits bigint, misses bigint, rows bigint")
-
-
 __all__ = ["AXIS", "DRAW", "ROW"]

@@ -27,7 +27,7 @@ def zoom(n: int, count: int, w: int = 1000, seed: int = 42) -> list[tuple[int, i
     return out[:count]
 
 
-def hybrid(n: int, count: int, seed: int = 42) -> list[tuple]:
+def hybrid(n: int, count: int, seed: int = 42, least: int = 16) -> list[tuple]:
     """Steps for a session: a zoom first, then any of resize, pan, zoom and back."""
     r = random.Random(seed)
     a, b, depth = n // 4, n // 4 + n // 2, 1
@@ -39,7 +39,7 @@ def hybrid(n: int, count: int, seed: int = 42) -> list[tuple]:
         elif kind == "pan":
             out.append((kind, r.randint(-(b - a) // 4, (b - a) // 4)))
         elif kind == "zoom":
-            size = max((b - a) // 2, 16)
+            size = max((b - a) // 2, least)
             c = r.randint(a, max(a, b - size))
             a, b, depth = c, c + size, depth + 1
             out.append((kind, a, b))

@@ -1,11 +1,11 @@
-"""Queries over all rows, on tables longer than the prefixes of their namesakes."""
+"""Queries over all rows of tables longer than any block."""
 
 import pytest
 
 from .compare import compare, duck
 
 SF = "/root/testdata/sf0.01"
-KEYS = "pyramid_detail_whole pyramid_order_whole pyramid_detail_sql_whole order_codes_2bit_whole order_codes_1bit_whole sink_roundtrip_whole join_ids_whole join_interval_whole merged_ranges_whole".split()
+KEYS = "pyramid_detail pyramid_order pyramid_detail_sql order_codes_2bit order_codes_1bit sink_roundtrip join_broadcast_ids join_interval merged_ranges".split()
 
 
 @pytest.fixture(scope="module")
@@ -26,5 +26,5 @@ def test_all_rows(spark):
     n = spark.read.parquet(f"{SF}/events.parquet").count()
     assert n > 8192
     count = lambda key: catalogue.QUERIES[key](spark, SF).count()
-    assert count("order_codes_2bit_whole") == count("pyramid_order_whole") == (n + 1) // 2
-    assert count("sink_roundtrip_whole") == 4 * n and count("join_interval_whole") == n
+    assert count("order_codes_2bit") == count("pyramid_order") == (n + 1) // 2
+    assert count("sink_roundtrip") == 4 * n and count("join_interval") == n

@@ -25,7 +25,7 @@ def test_equals_brute_force(spark, kind):
     n = spark.read.parquet(f"{SF}/events.parquet").count()
     views = [(k, "ev", a, b, w, 600) for k, (a, b, w) in enumerate(whole_script(kind, n))]
     want = duck(SF).sql(sql.segments("ev", views))
-    df = catalogue.QUERIES[f"{kind}_whole"](spark, SF)
+    df = catalogue.QUERIES[kind](spark, SF)
     got = df.toPandas().astype(object)
     if "level" in df.columns:
         assert got.groupby("view_id")["level"].nunique().max() > 1
