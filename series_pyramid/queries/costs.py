@@ -2,13 +2,11 @@
 
 from __future__ import annotations
 
-import time
-
 from pyspark.sql import functions as F
 
+from .. import experiments
 from ..baselines import trees
-from ..plans import columns, frontier, interact, lineagg, measures, raster, series
-from ..plans.acceleration import ROW as ROW_BYTES
+from ..plans import columns, frontier, lineagg, measures, raster, series
 from ..plans.acceleration import SETTINGS, TreeCache
 from ..plans.columns import View
 from ..registry import query
@@ -215,66 +213,16 @@ def ssim_by_level(spark, sf_dir):
     return out
 
 
-# Times and sizes: no oracle can know them.
+# Times and sizes: no oracle can know them. Longer experiments are in ``experiments``.
 
 
 @query("quality_over_time")
 def quality_over_time(spark, sf_dir):
-    """When each level's answer was there, and the part of the columns it knows."""
-    store, view, began, out = stored(spark, sf_dir, "ev", 16), View(0, "ev", 0, None, 1000), time.perf_counter(), []
-    for answer in frontier.progressive(store, view, reach=1):
-        out.append((answer.level, round(time.perf_counter() - began, 4), len(answer.ranges) / view.w, answer.counters.rows))
-    return spark.createDataFrame(out, "level int, seconds double, known double, rows bigint")
-
-
-@query("w6_cache_sweep")
-def w6_cache_sweep(spark, sf_dir):
-    """A script of 100 interactions by bytes of tree cache: rows fetched, hits, and time."""
-    from ..workload.views import hybrid
-
-    store, out = stored(spark, sf_dir, "ev", 16), []
-    for budget in (0, 50_000, 200_000, 1_000_000, 3_000_000):
-        cache = TreeCache(budget)
-        chart, began, moved = interact.Session(store, "ev", 600, cache=cache, keep=False), time.perf_counter(), 0
-        for step in hybrid(chart.info["n"], 100):
-            moved += getattr(chart, step[0])(*step[1:]).counters.rows
-        out.append((budget, budget // ROW_BYTES, moved, cache.hits, round(time.perf_counter() - began, 3)))
-    return spark.createDataFrame(out, "budget bigint, room bigint, rows bigint, hits bigint, seconds double")
+    """When each level's answer was there, the part of the columns it knows, and the rows moved by then."""
+    return experiments.quality(spark, stored(spark, sf_dir, "ev", 16), View(0, "ev", 0, None, 1000))
 
 
 @query("w10_scaling")
 def w10_scaling(spark, sf_dir):
-    """Synthetic series of 2^10 to 2^18 samples: build time, stored rows and bytes, and a view's time, rows and reduction."""
-    from ..workload import synthetic
-
-    out = []
-    for k in range(10, 19, 2):
-        own = synthetic.build(spark, sf_dir, "quadratic", 1000, 1, k).persist()
-        n = own.count()
-        began = time.perf_counter()
-        store = PyramidStore.write(own)
-        built = time.perf_counter()
-        answer = frontier.query(store, View(0, "quadratic", 0, None, 600), info=frontier.info_of(store, "quadratic"))
-        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(store.path)
-        size = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getContentSummary(path).getLength()
-        out.append((n, round(built - began, 3), size, round(time.perf_counter() - built, 3), answer.counters.rows, measures.reduction(2 * answer.counters.rows, n)))
-        own.unpersist()
-    return spark.createDataFrame(out, "n bigint, build_seconds double, bytes bigint, query_seconds double, rows bigint, reduction double")
-
-
-@query("c12_speedups")
-def c12_speedups(spark, sf_dir):
-    """Time of 50 mixed interactions by ablation setting, and how much quicker each is than none of them."""
-    from ..workload.views import hybrid
-
-    store, out, first = stored(spark, sf_dir, "ev", 16), [], None
-    for name, on in SETTINGS.items():
-        chart = interact.Session(store, "ev", 200, cache=TreeCache() if on["cache"] else None, prune=on["prune"], prefetch=on["prefetch"], merge=on["merge"])
-        began, nodes, moved = time.perf_counter(), 0, 0
-        for step in hybrid(chart.info["n"], 50, seed=7):
-            answer = getattr(chart, step[0])(*step[1:])
-            nodes, moved = nodes + answer.visited, moved + answer.counters.rows
-        took = time.perf_counter() - began
-        first = first or took
-        out.append((name, nodes, moved, round(took, 3), round(measures.speedup(first, took), 3)))
-    return spark.createDataFrame(out, "setting string, visited bigint, rows bigint, seconds double, speedup double")
+    """Synthetic series of 2^10 to 2^16 samples: build time, stored bytes, and a view's time, rows and reduction."""
+    return experiments.scaling(spark, sf_dir, range(10, 17, 3))

@@ -18,8 +18,8 @@ from .scratch import scratch
 
 #: Levels of the upper band.
 BAND = 12
-#: Ranges of one filter; more are bounded in groups and told apart by their ids.
-MOST_RANGES = 200
+#: Ranges that one filter names; more are bounded by so many groups and told apart by a set of their ids, which takes no code to compile.
+MOST_RANGES, GROUPS = 100, 12
 
 
 def merge_ranges(ids) -> list[tuple[int, int]]:
@@ -90,7 +90,7 @@ class PyramidStore:
         bands = {0 if lo <= top else 1 for lo, _ in ranges} | {0 if hi <= top else 1 for _, hi in ranges}
         if len(bands) == 1:
             own = own.where(F.col("band") == bands.pop())
-        each = -(-len(ranges) // MOST_RANGES)
+        each = 1 if len(ranges) <= MOST_RANGES else -(-len(ranges) // GROUPS)
         groups = [(ranges[i][0], ranges[min(i + each, len(ranges)) - 1][1]) for i in range(0, len(ranges), each)]
         own = own.where(" OR ".join(f"id BETWEEN {lo} AND {hi}" for lo, hi in groups))
         if each > 1:
@@ -103,29 +103,23 @@ class PyramidStore:
     def fetch_all(self, wanted: dict[str, set[int]], series_id: str, counters: Counters | None = None, merge: bool = True) -> dict[str, dict[int, tuple]]:
         """Rows of the ids of each kind (absent nodes have none), as {id: (x, y)}.
 
-        One job for all, with ids in runs.  Unmerged, each id is a condition of its
-        own, and a job takes ``MOST_RANGES`` of them.
+        One job for all.  Ids are asked for in runs; unmerged, each one is a range of its own.
         """
-        wanted = {kind: ids for kind, ids in wanted.items() if ids}
-        found: dict[str, dict[int, tuple]] = {kind: {} for kind in wanted}
-        requests = [[(kind, merge_ranges(ids)) for kind, ids in wanted.items()]]
-        if not merge:
-            alone = [(kind, (x, x)) for kind, ids in wanted.items() for x in sorted(ids)]
-            cut = [alone[i : i + MOST_RANGES] for i in range(0, len(alone), MOST_RANGES)]
-            requests = [[(kind, [r for k, r in part if k == kind]) for kind in dict(part)] for part in cut]
-        for request in requests if wanted else ():
-            frame = None
-            for kind, ranges in request:
-                one = self.select(kind, series_id, ranges).select("kind", "id", "x", "y")
-                frame = one if frame is None else frame.unionByName(one)
-            rows = frame.toArrow()
-            if counters is not None:
-                counters.jobs += 1
-                counters.ranges += sum(len(ranges) for _, ranges in request)
-                counters.rows += rows.num_rows
-            for kind, x, a, b in zip(*(rows[c].to_pylist() for c in ("kind", "id", "x", "y")), strict=True):
-                found[kind][x] = (a, b)
+        asked = [(kind, merge_ranges(ids) if merge else [(x, x) for x in sorted(ids)]) for kind, ids in wanted.items() if ids]
+        found: dict[str, dict[int, tuple]] = {kind: {} for kind, _ in asked}
+        frame = None
+        for kind, ranges in asked:
+            one = self.select(kind, series_id, ranges).select("kind", "id", "x", "y")
+            frame = one if frame is None else frame.unionByName(one)
+        if frame is None:
+            return found
+        rows = frame.toArrow()
+        for kind, x, a, b in zip(*(rows[c].to_pylist() for c in ("kind", "id", "x", "y")), strict=True):
+            found[kind][x] = (a, b)
         if counters is not None:
+            counters.jobs += 1
+            counters.ranges += sum(len(ranges) for _, ranges in asked)
+            counters.rows += rows.num_rows
             counters.requested += sum(map(len, wanted.values()))
         return found
 
