@@ -92,7 +92,15 @@ def build(series: DataFrame, block: int = BLOCK) -> DataFrame:
     deepest = info.agg(F.max("levels")).first()[0] or 0
     # Each pass turns rows (series, position, least, greatest) of level `bottom` into those of level `bottom - size`.
     now = present.join(F.broadcast(info) if deepest else info, "series_id").select("series_id", "levels", F.col("levels").alias("bottom"), F.col("i").alias("k"), F.col("v").alias("lo"), F.col("v").alias("hi"))
-    out, passes, leaf = [], 0, True
+    whole = None
+    for part in climb(now, info, deepest, block, 0, True):
+        whole = part if whole is None else whole.unionByName(part)
+    return whole
+
+
+def climb(now: DataFrame, info: DataFrame, deepest: int, block: int, passes: int, leaf: bool) -> list[DataFrame]:
+    """Rows of the passes above (series_id, levels, bottom, k, lo, hi) rows, after so many passes of ``block`` levels."""
+    out = []
     while True:
         passes += 1
         size = F.least(F.col("bottom"), F.lit(block))
@@ -103,13 +111,9 @@ def build(series: DataFrame, block: int = BLOCK) -> DataFrame:
         out.append(roots.where("levels <= passed").select("series_id", F.lit("apex").alias("kind"), F.lit(0).cast("bigint").alias("id"), "x", "y"))
         passed = passes * block
         if deepest <= passed:
-            break
+            return out
         now = roots.where(F.col("levels") > passed).select("series_id", "levels", (F.col("levels") - passed).alias("bottom"), F.col("id").alias("k"), F.col("x").alias("lo"), F.col("y").alias("hi"))
         leaf = False
-    whole = out[0]
-    for part in out[1:]:
-        whole = whole.unionByName(part)
-    return whole
 
 
 def _pass(leaf: bool):
