@@ -41,14 +41,18 @@ def index_by(df: DataFrame, order: list[str], series: str | None = None, partiti
         return df.withColumn("i", F.row_number().over(Window.partitionBy(series).orderBy(*order)).cast("bigint") - 1)
     spark = df.sparkSession
     n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    # The number of the partition in the upper bits, the place in it in the lower 33.
-    placed = written(df.repartitionByRange(n, *order).sortWithinPartitions(*order).withColumn("at", F.monotonically_increasing_id()))
+    placed = written(dealt(df, order, n))
     part, place = F.shiftright("at", 33), F.col("at").bitwiseAND(F.lit((1 << 33) - 1))
     counts = placed.groupBy(part.alias("part")).agg(F.count(F.lit(1)).alias("many"))
     before = counts.withColumn("base", F.coalesce(F.sum("many").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).select("part", "base")
     return placed.withColumn("part", part).join(F.broadcast(before), "part").withColumn("i", F.col("base") + place).drop("part", "at", "base")
 
 
+def dealt(df: DataFrame, order: list[str], n: int) -> DataFrame:
+    """Rows in n ranges of the order, with ``at``: the number of the range in the upper bits, the place in it in the lower 33."""
+    return df.repartitionByRange(n, *order).sortWithinPartitions(*order).withColumn("at", F.monotonically_increasing_id())
+
+
 def to_grid(df: DataFrame, slot: Column, value: Column, series: Column | None = None, how=F.max) -> DataFrame:
     """Regular grid: one sample a cell, absent cells stay absent."""
     return df.select((series if series is not None else F.lit("all")).alias("series_id"), slot.cast("bigint").alias("i"), value.alias("v")).groupBy("series_id", "i").agg(how("v").alias("v"))

@@ -128,9 +128,9 @@ def storage_rows(spark, sf_dir):
 
 # Drawings.
 
-def likeness(own: str) -> str:
-    """SSIM by method of the drawings in a CTE (method, x, y) to ``pix``."""
-    return f"""names AS (SELECT DISTINCT method FROM {own}),
+def likeness(own: str, names: str | None = None) -> str:
+    """SSIM by method (of all ``names``) of the drawings in a CTE (method, x, y) to ``pix``."""
+    return f"""names AS ({names or f'SELECT DISTINCT method FROM {own}'}),
 both_ AS (SELECT method, x, y, sum(a) AS a, sum(b) AS b FROM (SELECT method, x, y, 1 AS a, 0 AS b FROM names, pix UNION ALL SELECT method, x, y, 0, 1 FROM {own}) GROUP BY ALL),
 blocks AS (SELECT method, x // 8 AS bx, y // 8 AS by_, sum(a) / 64::double AS a, sum(b) / 64::double AS b, sum(a * b) / 64::double AS ab FROM both_ GROUP BY ALL),
 scores AS (SELECT method, (2 * a * b + 0.0001::double) * (2 * (ab - a * b) + 0.0009::double) / ((a * a + b * b + 0.0001::double) * (a - a * a + b - b * b + 0.0009::double)) AS s FROM blocks)
@@ -196,7 +196,7 @@ spans AS (SELECT level, vmin, vmax, (1000 * (k << (lv - level))) // n AS c0, (10
 stages AS (SELECT cast(range AS integer) AS stage FROM range(1, 40), m WHERE range <= lv),
 shown AS ({bars("SELECT stage AS method, c0 AS col, min(vmin) AS lo, max(vmax) AS hi FROM stages JOIN spans ON level <= stage AND c0 = c1 GROUP BY ALL")}
   UNION SELECT lv, x, y FROM pix, m),
-{likeness('shown').replace('SELECT method, round', 'SELECT method AS level, round')}""")
+{likeness('shown', 'SELECT stage AS method FROM stages').replace('SELECT method, round', 'SELECT method AS level, round')}""")
 def ssim_by_level(spark, sf_dir):
     """Likeness of what can be drawn after each level of the search, as soon as it is known: grows to 1."""
     walk = series.walk(spark, sf_dir).persist()
@@ -205,8 +205,6 @@ def ssim_by_level(spark, sf_dir):
     full, out = raster.pixels_full(placed, axis).persist(), None
     view = View(0, "cum", 0, None, 1000, 600)
     for answer in frontier.progressive(PyramidStore.write(walk), view):
-        if not answer.ranges:
-            continue
         drawn = raster.pixels(frontier.to_frame(spark, view, answer), axis)
         one = measures.ssim(full, drawn, 1000, 600).select(F.lit(answer.level).alias("level"), "ssim")
         out = one if out is None else out.unionByName(one)

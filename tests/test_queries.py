@@ -52,5 +52,8 @@ def test_store_pushes_id_ranges(spark):
 
 def test_rank_without_one_task(spark):
     order = ["l_shipdate", "l_orderkey", "l_linenumber", "l_extendedprice", "l_quantity"]
-    text = plan(series.index_by(spark.read.parquet(f"{SF}/lineitem.parquet").select(*order), order))
-    assert "rangepartitioning" in text
+    rows = spark.read.parquet(f"{SF}/lineitem.parquet").select(*order)
+    # What is written before ranks are given is range-partitioned; after that, only the counts of the ranges are in one place.
+    assert "rangepartitioning" in plan(series.dealt(rows, order, 4))
+    text = plan(series.index_by(rows, order))
+    assert text.count("SinglePartition") <= 1 and "row_number" not in text
