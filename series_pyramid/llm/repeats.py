@@ -8,13 +8,16 @@ order they are one document.  Finding repeats takes four steps:
 
 1. ``scan``: a window's anchor is its k-gram of least hash, so equal windows
    have equal anchors at equal places.  Runs of windows with one anchor form
-   zones (a zone for every 8 words or 35 bytes of text).  Zones that a task has
-   met already are marked there and then, so that a passage of a third of all
-   documents leaves a task once; the others go to the bucket of their anchor.
-2. ``meet``: in each bucket, zones met before as a whole are marked, and
-   distinct zones that share an anchor and half of its surroundings ask for
-   their texts: they may share some windows, and not others.  An anchor that
-   more than ``HOT`` of them share is split by those halves.
+   zones (a zone for every 8 words or 35 bytes of text).  Of the zones of one
+   content that a task holds, the first two go to the bucket of their anchor;
+   more copies are members of the content's class and marked there and then, so
+   that a passage of a third of all documents leaves a task twice.
+2. ``meet``: in each bucket, the first two zones of each content stay, and
+   distinct zones that share an anchor and half of its surroundings meet: they
+   may share some windows, and not others.  All of these ask for their texts,
+   so a content found twice is judged by the operator's method, and only its
+   third copy and later ones by their class.  An anchor that more than ``HOT``
+   of them share is split by those halves.
 3. ``texts``: one join with the documents cuts those texts out.
 4. The operator's own method finds the windows that the texts of a bucket share.
 
@@ -38,6 +41,8 @@ BATCH = 1 << 20
 HELD = 300_000
 #: Zones of an anchor, beyond which its texts are dealt by the anchor's surroundings.
 HOT = 4096
+#: Later zones of equal content that go to the operator's method beside the first.
+SHOWN = 1
 #: Bytes of texts that the operator's method takes at once, unless one anchor has more.
 PART = 1 << 20
 _ROW = "bucket int, doc_id long, row long, start long, stop long, body binary"
@@ -50,8 +55,8 @@ _FIELDS = (("anchor", "<u8"), ("zone", "<u8"), ("doc", "<i8"), ("row", "<i8"), (
 class Kind:
     """Words or bytes as symbols: window length and anchor length; and what bounds the texts taken at once."""
 
-    def __init__(self, by_word: bool, length: int, gram: int, hot: int = HOT, part: int = PART):
-        self.by_word, self.length, self.gram, self.hot, self.part = by_word, length, gram, hot, part
+    def __init__(self, by_word: bool, length: int, gram: int, hot: int = HOT, part: int = PART, shown: int = SHOWN):
+        self.by_word, self.length, self.gram, self.hot, self.part, self.shown = by_word, length, gram, hot, part, shown
 
     def symbols(self, data, offsets):
         """Symbol hashes, document bounds in symbols, and (for words) starts and ends in bytes."""
@@ -106,8 +111,11 @@ def _covered(z: dict, which, length: int):
     return z["doc"][which], z["row"][which], start, start + z["windows"][which].astype(np.int64) + length - 1
 
 
-def _earlier_whole(z: dict):
-    """Sort zones by (anchor, zone, place); which are the first of their content, and which repeat it elsewhere."""
+def _earlier_whole(z: dict, shown: int = 0):
+    """Sort zones by (anchor, zone, place); which stand for their content, and which others repeat it elsewhere.
+
+    The first zone of a content stands for it, and so do the next ``shown`` places.
+    """
     order = np.lexsort((z["row"], z["first"], z["doc"], z["zone"], z["anchor"]))
     z = {k: v[order] for k, v in z.items()}
     same = np.zeros(len(order), bool)
@@ -116,10 +124,16 @@ def _earlier_whole(z: dict):
     lead = np.repeat(head, np.diff(np.append(head, len(order))))
     twin = (z["doc"] == z["doc"][lead]) & (z["first"] == z["first"][lead])  # the same place: a repeated row
     repeat = same & ~twin
+    if shown:
+        seen = np.cumsum(repeat)
+        stands = repeat & (seen - seen[lead] <= shown)
+        repeat &= ~stands
+    else:
+        stands = np.zeros(len(order), bool)
     # Another row of the document with the same zone at the same place has marks of its own to find.
     other = same & twin & (z["row"] != z["row"][lead])
     other[1:] &= (z["row"][1:] != z["row"][:-1]) | (z["first"][1:] != z["first"][:-1])
-    return z, np.flatnonzero(~same | other), repeat
+    return z, np.flatnonzero(~same | other | stands), repeat
 
 
 def _pack(z: dict, at) -> bytes:
@@ -143,7 +157,7 @@ def scan(docs: DataFrame, kind: Kind, n: int) -> DataFrame:
 
         def send():
             z = {k: np.concatenate([h[k] for h in held]) for k in held[0]}
-            z, head, repeat = _earlier_whole(z)
+            z, head, repeat = _earlier_whole(z, kind.shown)
             yield from _spans(*_covered(z, repeat, kind.length), n)
             bucket = (z["anchor"][head] % np.uint64(n)).astype(np.int32)
             order = np.argsort(bucket, kind="stable")
@@ -207,7 +221,7 @@ def meet(zoned: DataFrame, kind: Kind, n: int) -> DataFrame:
         z = _unpack([x for r in rows for x in r.column(5).to_pylist()])
         _, inverse, counts = np.unique(z["anchor"], return_inverse=True, return_counts=True)
         some = counts[inverse] > 1
-        z, head, repeat = _earlier_whole({k: v[some] for k, v in z.items()})
+        z, head, repeat = _earlier_whole({k: v[some] for k, v in z.items()}, kind.shown)
         yield from _spans(*_covered(z, repeat, kind.length), n)
         anchor = z["anchor"][head]
         asked = []
