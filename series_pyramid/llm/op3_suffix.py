@@ -40,6 +40,7 @@ class Transform:
         left = np.repeat(stops, sizes) - np.arange(n)  # symbols up to and with the end
         rank = self._ranks(raw, left, int(sizes.max()))
         self.places = np.argsort(rank, kind="stable")  # suffixes in order; equal ones by string
+        self.begins = (stops - sizes).repeat(sizes)[self.places]  # of each one's string
         before = np.empty(n, np.uint16)
         before[1:] = raw[:-1]
         before[stops - sizes] = 0
@@ -57,13 +58,26 @@ class Transform:
         key = np.zeros(n, np.int64)
         for i in range(step):
             key = key * 512 + np.where(left > i, padded[i : i + n], 0)
+        order = np.argsort(key, kind="stable")
+        rank = np.empty(n, np.int64)
+        group = np.zeros(n, np.int64)  # of rows in order: where the rows that agree with them begin
+        key = key[order]
         while True:
-            _, rank = np.unique(key, return_inverse=True)
-            if step >= longest or rank.max() == n - 1:
+            place = np.arange(len(order))
+            new = np.append(True, key[1:] != key[:-1])
+            old = np.append(True, group[1:] != group[:-1])
+            head = np.maximum.accumulate(np.where(new, place, 0))
+            group = group + head - np.maximum.accumulate(np.where(old, place, 0))
+            rank[order] = group
+            # Suffixes that agree with no other are in their place already.
+            alone = new & np.append(new[1:], True)
+            order, group = order[~alone], group[~alone]
+            if step >= longest or not len(order):
                 return rank
-            ahead = np.zeros(n, np.int64)
-            ahead[: n - step] = rank[step:] + 1 if step < n else 0
-            key = rank.astype(np.int64) * (n + 1) + np.where(left > step, ahead, 0)
+            more = left[order] > step
+            key = group * (n + 1) + np.where(more, rank[np.where(more, order + step, 0)] + 1, 0)
+            sort = np.argsort(key, kind="stable")
+            order, group, key = order[sort], group[sort], key[sort]
             step *= 2
 
 
@@ -71,24 +85,22 @@ def merge(transforms: list[Transform], depth: int) -> tuple[np.ndarray, np.ndarr
     """Rows of all transforms whose suffixes share their first ``depth`` symbols with others, and the number of each one's run.
 
     A pass takes two symbols.  Rows alone in their run leave at once: no longer
-    suffix of theirs can have company again.  So do rows at the start of their
-    string.
+    suffix of theirs can have company again.  Rows nearer to the start of their
+    string than ``depth`` could not go on to the end and take no part.
     """
     at = np.cumsum([0, *(len(t.symbols) for t in transforms)])
     symbols = np.concatenate([t.symbols for t in transforms])
-    longer = np.concatenate([t.longer + a for t, a in zip(transforms, at, strict=False)])
+    index = np.int32 if at[-1] < 1 << 31 else np.int64
+    longer = np.concatenate([(t.longer + a).astype(index) for t, a in zip(transforms, at, strict=False)])
     used, small = np.unique(symbols, return_inverse=True)
     width = len(used)
-    second, twice = small[longer], longer[longer]
+    twice = longer[longer]
     # Two symbols in 16 bits, as UTF-8 has at most 243 different bytes: numpy then sorts them by counting.
-    pair = (second * width + small).astype(np.uint16 if width * width <= 1 << 16 else np.int64)
-    open_ = (symbols != 0) & (symbols[longer] != 0)
-    order = np.arange(at[-1])
-    run = np.zeros(at[-1], np.int32)
-    steps = [(pair, twice, open_)] * (depth // 2) + [(small.astype(np.uint16), longer, symbols != 0)] * (depth % 2)
-    for by, onward, goes in steps:
-        live = goes[order]
-        order, run = order[live], run[live]
+    pair = (small[longer] * width + small).astype(np.uint16 if width * width <= 1 << 16 else np.int64)
+    order = np.flatnonzero(np.concatenate([t.places for t in transforms]) - np.concatenate([t.begins for t in transforms]) >= depth).astype(index)
+    run = np.zeros(len(order), np.int32)
+    steps = [(pair, twice)] * (depth // 2) + [(small.astype(np.uint16), longer)] * (depth % 2)
+    for by, onward in steps:
         key = by[order]
         sort = np.argsort(key, kind="stable")
         key, run, order = key[sort], run[sort], onward[order[sort]]
@@ -103,21 +115,18 @@ def merge_finder(length: int):
     """Strings of ``length`` bytes that several parts have, from merged transforms."""
 
     def find(parts: list[bytes]):
-        shards, held, size = [], [], 0
-        for i, p in enumerate(parts):
-            held.append(i)
-            size += len(p)
-            if size >= SHARD or i == len(parts) - 1:
-                shards.append(held)
-                held, size = [], 0
+        # Texts with the same anchor follow each other, so dealing them in turn keeps copies in different shards.
+        many = max(2, -(-sum(map(len, parts)) // SHARD))
+        shards = [own for own in (range(i, len(parts), many) for i in range(many)) if len(own)]
         transforms = [Transform([parts[i] for i in own]) for own in shards]
         order, run = merge(transforms, length)
-        sizes = np.array([len(p) + 1 for p in parts])
+        dealt = np.concatenate([np.array(own) for own in shards])
+        sizes = np.array([len(parts[i]) + 1 for i in dealt])
         begins = np.cumsum(sizes) - sizes
-        base = np.cumsum([0, *(sum(sizes[own]) for own in shards)])
+        base = np.cumsum([0, *(len(t.symbols) for t in transforms)])
         place = np.concatenate([t.places + b for t, b in zip(transforms, base, strict=False)])[order]
         part = np.searchsorted(begins, place, "right") - 1
-        return part, place - begins[part], run.astype(np.int64)
+        return dealt[part], place - begins[part], run.astype(np.int64)
 
     return find
 

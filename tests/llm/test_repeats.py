@@ -2,10 +2,12 @@
 
 import random
 
+import numpy as np
 import pytest
 
 from series_pyramid.llm.op1_phrases import dedup_phrases
-from series_pyramid.llm.op3_suffix import dedup_bytes
+from series_pyramid.llm.op3_suffix import Transform, dedup_bytes
+from series_pyramid.llm.repeats import Kind, repeated_spans
 
 SCHEMA = "doc_id long, text string"
 
@@ -54,3 +56,24 @@ def test_bytes(spark, bounds):
     want = sorted(((d, n, m, bytes(k)) for d, n, m, k in brute(rows, lambda t: (t or "").encode(), 100)), key=repr)
     got = dedup_bytes(spark.createDataFrame(rows, SCHEMA).repartition(3), **bounds).select("doc_id", "n_symbols", "n_removed", "kept").collect()
     assert sorted(((d, n, m, bytes(k)) for d, n, m, k in got), key=repr) == want
+
+
+@pytest.mark.parametrize("kind", [Kind(True, 20, 6), Kind(False, 100, 24)])
+def test_second_copies_are_judged_by_the_method(spark, kind):
+    """Without a method nothing of two copies is marked, of three copies only the last is."""
+    r = random.Random(5)
+    twice, thrice = (" ".join(str(r.randrange(10**6)) for _ in range(200)) for _ in range(2))
+    none = np.zeros(0, np.int64)
+    for parts in (1, 5):
+        docs = spark.createDataFrame([(1, twice), (2, twice), (3, thrice), (4, thrice), (5, thrice)], SCHEMA).repartition(parts)
+        assert [row["doc_id"] for row in repeated_spans(docs, kind, lambda _: (none, none, none)).where("size(spans) > 0").collect()] == [5]
+
+
+def test_transform_sorts_suffixes():
+    r = random.Random(7)
+    for _ in range(30):
+        strings = [bytes(r.choice(b"ab") for _ in range(r.randrange(40))) for _ in range(r.randrange(1, 6))]
+        strings += strings[:1]
+        begins = np.cumsum([0, *(len(s) + 1 for s in strings)])
+        suffixes = sorted((s[i:], begins[j] + i) for j, s in enumerate(strings) for i in range(len(s) + 1))
+        assert Transform(strings).places.tolist() == [p for _, p in suffixes]
