@@ -137,7 +137,8 @@ def _earlier_whole(z: dict, shown: int = 0):
 
 
 def _pack(z: dict, at) -> bytes:
-    return b"".join(z[name][at].astype(kind).tobytes() for name, kind in _FIELDS)
+    """Columns by planes of bytes: the high bytes of ids and places are mostly equal, and shuffles compress them."""
+    return b"".join(z[name][at].astype(kind).view(np.uint8).reshape(len(at), -1).T.tobytes() for name, kind in _FIELDS)
 
 
 def _unpack(bodies: list[bytes]) -> dict:
@@ -146,8 +147,9 @@ def _unpack(bodies: list[bytes]) -> dict:
     for body in bodies:
         n, at = len(body) // width, 0
         for name, kind in _FIELDS:
-            parts[name].append(np.frombuffer(body, kind, n, at))
-            at += n * np.dtype(kind).itemsize
+            size = np.dtype(kind).itemsize
+            parts[name].append(np.frombuffer(body, np.uint8, n * size, at).reshape(size, n).T.copy().view(kind)[:, 0])
+            at += n * size
     return {name: np.concatenate(p) for name, p in parts.items()}
 
 
