@@ -9,14 +9,14 @@ order they are one document.  Finding repeats takes four steps:
 1. ``scan``: a window's anchor is its k-gram of least hash, so equal windows
    have equal anchors at equal places.  Runs of windows with one anchor form
    zones (a zone for every 8 words or 35 bytes of text).  Of the zones of one
-   content that a task holds, the first two go to the bucket of their anchor;
-   more copies are members of the content's class and marked there and then, so
-   that a passage of a third of all documents leaves a task twice.
+   content that a task holds, the first goes to the bucket of its anchor; more
+   copies are members of the content's class and marked there and then, so
+   that a passage of a third of all documents leaves a task once.
 2. ``meet``: in each bucket, the first two zones of each content stay, and
    distinct zones that share an anchor and half of its surroundings meet: they
    may share some windows, and not others.  All of these ask for their texts,
-   so a content found twice is judged by the operator's method, and only its
-   third copy and later ones by their class.  An anchor that more than ``HOT``
+   so a content found by two tasks is judged by the operator's method; copies
+   inside a task, and those of a third task and later, go by their class.  An anchor that more than ``HOT``
    of them share is split by those halves.
 3. ``texts``: one join with the documents cuts those texts out.
 4. The operator's own method finds the windows that the texts of a bucket share.
@@ -159,7 +159,7 @@ def scan(docs: DataFrame, kind: Kind, n: int) -> DataFrame:
 
         def send():
             z = {k: np.concatenate([h[k] for h in held]) for k in held[0]}
-            z, head, repeat = _earlier_whole(z, kind.shown)
+            z, head, repeat = _earlier_whole(z)
             yield from _spans(*_covered(z, repeat, kind.length), n)
             bucket = (z["anchor"][head] % np.uint64(n)).astype(np.int32)
             order = np.argsort(bucket, kind="stable")

@@ -60,13 +60,12 @@ def test_bytes(spark, bounds):
 
 @pytest.mark.parametrize("kind", [Kind(True, 20, 6), Kind(False, 100, 24)])
 def test_second_copies_are_judged_by_the_method(spark, kind):
-    """Without a method nothing of two copies is marked, of three copies only the last is."""
+    """Without a method nothing of two tasks' copies is marked, of three tasks' only the last is."""
     r = random.Random(5)
     twice, thrice = (" ".join(str(r.randrange(10**6)) for _ in range(200)) for _ in range(2))
     none = np.zeros(0, np.int64)
-    for parts in (1, 5):
-        docs = spark.createDataFrame([(1, twice), (2, twice), (3, thrice), (4, thrice), (5, thrice)], SCHEMA).repartition(parts)
-        assert [row["doc_id"] for row in repeated_spans(docs, kind, lambda _: (none, none, none)).where("size(spans) > 0").collect()] == [5]
+    docs = spark.createDataFrame([(1, twice), (2, twice), (3, thrice), (4, thrice), (5, thrice)], SCHEMA).repartitionByRange(5, "doc_id")
+    assert [row["doc_id"] for row in repeated_spans(docs, kind, lambda _: (none, none, none)).where("size(spans) > 0").collect()] == [5]
 
 
 def test_transform_sorts_suffixes():
